@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from contmatch.llm.common import documents, texts, written
+from contmatch.llm.common import documents, fresh, texts, written
 
 #: Filters are sent to the tasks up to this many bytes in all.
 FILTER_BYTES = 64 << 20
@@ -75,9 +75,10 @@ class CuckooFilter:
     def insert(self, items: np.ndarray) -> bool:
         """False if it is too full; the caller then builds a larger one from the exact table."""
         tag, a, b = self._places(items)
-        for place in (a, b):
+        for place in (0, 1):
             if not len(tag):
                 return True
+            place = b if place else a
             order = np.argsort(place, kind="stable")
             p = place[order]
             rank = np.arange(len(p)) - np.searchsorted(p, p)
@@ -207,17 +208,18 @@ def decided(docs: DataFrame, refs: DataFrame, sieve: dict[int, bytes] | None, mi
     return lost.groupBy("doc_id").agg(F.collect_set("key").alias("keys"))
 
 
-def apply_decisions(docs: DataFrame, lost: DataFrame, min_chars: int = 20) -> DataFrame:
-    """docs with __kept (the text without the lost lines), __n_lines and __n_dropped."""
-    lost = lost.withColumnsRenamed({"doc_id": "__id", "keys": "__keys"})
-    both = docs.join(lost, docs.doc_id.cast("long").eqNullSafe(lost["__id"]), "left").drop("__id")
+def apply_decisions(docs: DataFrame, lost: DataFrame, min_chars: int = 20) -> tuple[DataFrame, str, str, str]:
+    """docs with three more columns, and their names: the text without the lost lines, its lines before, those dropped."""
+    id_, keys_, *more = fresh(docs, "id", "keys", "kept", "n_lines", "n_dropped")
+    lost = lost.withColumnsRenamed({"doc_id": id_, "keys": keys_})
+    both = docs.join(lost, docs.doc_id.cast("long").eqNullSafe(lost[id_]), "left").drop(id_)
     names = docs.columns
-    schema = T.StructType([*docs.schema.fields, T.StructField("__kept", T.StringType()), T.StructField("__n_lines", T.LongType()), T.StructField("__n_dropped", T.LongType())])
+    schema = T.StructType([*docs.schema.fields, *(T.StructField(c, t) for c, t in zip(more, (T.StringType(), T.LongType(), T.LongType()), strict=True))])
 
     def run(batches):
         for b in batches:
             kept, n, dropped = [], [], []
-            for text, keys in zip(texts(b), b.column("__keys").to_pylist(), strict=True):
+            for text, keys in zip(texts(b), b.column(keys_).to_pylist(), strict=True):
                 lines = text.split(b"\n")
                 n.append(len(lines))
                 if keys:
@@ -227,15 +229,19 @@ def apply_decisions(docs: DataFrame, lost: DataFrame, min_chars: int = 20) -> Da
                 kept.append(text)
                 dropped.append(n[-1] - len(lines))
             out = [pa.array(kept, pa.binary()).cast(pa.string()), pa.array(n, pa.int64()), pa.array(dropped, pa.int64())]
-            yield pa.RecordBatch.from_arrays([*(b.column(c) for c in names), *out], [*names, "__kept", "__n_lines", "__n_dropped"])
+            yield pa.RecordBatch.from_arrays([*(b.column(c) for c in names), *out], [*names, *more])
 
-    return both.mapInArrow(run, schema)
+    return both.mapInArrow(run, schema), *more
+
+
+def without_lines(docs: DataFrame, lost: DataFrame, min_chars: int = 20) -> DataFrame:
+    out, kept, _, _ = apply_decisions(docs, lost, min_chars)
+    return out.select(*(F.col(kept).alias("text") if c == "text" else F.col(c) for c in docs.columns))
 
 
 def dedup_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> DataFrame:
     """docs with the repeated lines taken out of their texts."""
-    out = apply_decisions(docs, decisions(docs, min_chars, min_docs), min_chars)
-    return out.select(*(F.col("__kept").alias("text") if c == "text" else c for c in docs.columns))
+    return without_lines(docs, decisions(docs, min_chars, min_docs), min_chars)
 
 
 class LineStore:
@@ -292,14 +298,13 @@ class LineStore:
     def clean(self, docs: DataFrame) -> DataFrame:
         """docs without the lines that the present version drops."""
         refs = written(self.table("refs").where(F.col("n_docs") >= self.min_docs), "refs")
-        out = apply_decisions(docs, decided(docs, refs, small_filters(refs), self.min_chars), self.min_chars)
-        return out.select(*(F.col("__kept").alias("text") if c == "text" else c for c in docs.columns))
+        return without_lines(docs, decided(docs, refs, small_filters(refs), self.min_chars), self.min_chars)
 
 
 def op9_line_dedup(spark, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir).select("doc_id", "text")
-    out = apply_decisions(docs, decisions(docs))
-    return out.select("doc_id", F.col("__n_lines").alias("n_lines"), F.col("__n_dropped").alias("n_dropped"), F.sha2(F.col("__kept").cast("binary"), 256).alias("kept_sha256"))
+    out, kept, n, dropped = apply_decisions(docs, decisions(docs))
+    return out.select("doc_id", F.col(n).alias("n_lines"), F.col(dropped).alias("n_dropped"), F.sha2(F.col(kept).cast("binary"), 256).alias("kept_sha256"))
 
 
 ORACLE = r"""

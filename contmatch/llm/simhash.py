@@ -20,8 +20,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from contmatch.llm.common import arrow_map, parts, texts, written
+from contmatch.llm.common import arrow_map, fresh, parts, texts, written
 
 #: The seed of the shingle hash.
 SEED = 42
@@ -203,23 +204,24 @@ def near_dedup(docs: DataFrame, width: int = 3, k: int = 2) -> DataFrame:
     """
     marked = written(fingerprints(docs, width), "fingerprints")
     named = _named(marked, k)
-    kept = marked.join(named, "fp").where("doc_id = component_id").select(F.col("doc_id").alias("__kept")).distinct()
-    whole = docs.join(kept, docs.doc_id == kept["__kept"], "left_semi").dropDuplicates(["doc_id", "text"])
+    tag, root, name, kept = fresh(docs, "fp", "root", "name", "kept")
+    stay = marked.join(named, "fp").where("doc_id = component_id").select(F.col("doc_id").alias(kept)).distinct()
+    whole = docs.join(stay, docs.doc_id == stay[kept], "left_semi").dropDuplicates(["doc_id", "text"])
     nameless = docs.where("doc_id is null")
     if nameless.isEmpty():
         return whole
-    tagged = _with_fingerprint(nameless, width).join(named.withColumnsRenamed({"fp": "__fp", "root": "__root", "component_id": "__name"}), "__fp")
-    return whole.unionByName(tagged.where("__name is null").dropDuplicates(["__root"]).select(docs.columns))
+    tagged = _with_fingerprint(nameless, width, tag).join(named.withColumnsRenamed({"fp": tag, "root": root, "component_id": name}), tag)
+    return whole.unionByName(tagged.where(F.col(name).isNull()).dropDuplicates([root]).select(docs.columns))
 
 
-def _with_fingerprint(docs: DataFrame, width: int) -> DataFrame:
-    """docs with their fingerprints in a column __fp."""
-    schema = docs.schema.add("__fp", "long")
+def _with_fingerprint(docs: DataFrame, width: int, name: str) -> DataFrame:
+    """docs with their fingerprints in a further column."""
+    schema = T.StructType([*docs.schema.fields, T.StructField(name, T.LongType())])
 
     def run(batches):
         for b in batches:
             fp = np.array([fingerprint(t, width) for t in texts(b)], dtype=np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(fp)], [*b.schema.names, "__fp"])
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(fp)], [*b.schema.names, name])
 
     return docs.mapInArrow(run, schema)
 
