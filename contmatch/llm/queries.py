@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from contmatch.llm import linededup, simhash
+from contmatch.llm import linededup, mixing, pieces, simhash
 
 QUERIES = {
+    "op3_piece_backtracking": pieces.op3_piece_backtracking,
+    "op6_curriculum_mix": mixing.op6_curriculum_mix,
     "op8_simhash_trie": simhash.op8_simhash_trie,
     "op9_line_dedup": linededup.op9_line_dedup,
 }
 
-ORACLES = {"op9_line_dedup": linededup.ORACLE}
+ORACLES = {"op6_curriculum_mix": mixing.ORACLE, "op9_line_dedup": linededup.ORACLE}
