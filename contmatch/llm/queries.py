@@ -2,13 +2,17 @@
 
 from __future__ import annotations
 
-from contmatch.llm import linededup, mixing, pieces, simhash
+from contmatch.llm import ledger, linededup, mixing, pieces, private, quality, simhash, tokenfiles
 
 QUERIES = {
+    "op1_private_spans": private.op1_private_spans,
+    "op2_rule_ledger": ledger.op2_rule_ledger,
     "op3_piece_backtracking": pieces.op3_piece_backtracking,
     "op6_curriculum_mix": mixing.op6_curriculum_mix,
+    "op7_token_files": tokenfiles.op7_token_files,
     "op8_simhash_trie": simhash.op8_simhash_trie,
     "op9_line_dedup": linededup.op9_line_dedup,
+    "op10_quality_ftrl": quality.op10_quality_ftrl,
 }
 
-ORACLES = {"op6_curriculum_mix": mixing.ORACLE, "op9_line_dedup": linededup.ORACLE}
+ORACLES = {"op2_rule_ledger": ledger.ORACLE, "op6_curriculum_mix": mixing.ORACLE, "op9_line_dedup": linededup.ORACLE}
