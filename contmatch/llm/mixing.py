@@ -33,8 +33,6 @@ WEIGHTS = (5, 2, 1)
 TILTS = (-0.5, 0.0, 0.5)
 REPEATS = 3
 MAX_SOURCES = 1_000_000
-#: Rows that a hash bucket of a source is meant to hold.
-BUCKET_ROWS = 20_000
 
 
 def targets(sizes: list[tuple[str | None, int]], weights=WEIGHTS, share=1, repeats=REPEATS) -> list[tuple[str | None, int, Fraction]]:
@@ -55,7 +53,7 @@ def sized(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long"), F.col("source").cast("string"), F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long").alias("size"), F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).alias("turn"))
 
 
-def mix(docs: DataFrame, weights=WEIGHTS, share=1, repeats: int = REPEATS, tilts=TILTS) -> DataFrame:
+def mix(docs: DataFrame, weights=WEIGHTS, share=1, repeats: int = REPEATS, tilts=TILTS, buckets: int | None = None) -> DataFrame:
     """doc_id, source, turn, size, source_size, target, taken, passes and position of each row's first word.
 
     tilts: between -1 and 1, repeating: the rate of a source runs in a line from 1 - tilt to 1 + tilt of its mean.
@@ -68,7 +66,8 @@ def mix(docs: DataFrame, weights=WEIGHTS, share=1, repeats: int = REPEATS, tilts
         raise ValueError(f"more than {MAX_SOURCES} sources")
     plan = [(s, n, float(t), math.floor(t), math.floor(t) // n if n else 0, float(tilts[i % len(tilts)])) for i, (s, n, t) in enumerate(targets([(r["source"], r["size"]) for r in sums], weights, share, repeats))]
     plan = spark.createDataFrame(plan, "source string, source_size long, target double, words long, rounds long, tilt double")
-    buckets = max(1, math.ceil(rows.count() / BUCKET_ROWS))
+    # As many buckets to a source as rows to a bucket: both levels of sums grow with the root of the rows.
+    buckets = buckets or max(1, math.isqrt(rows.count()))
     rows = rows.withColumn("bucket", (F.conv(F.substring("turn", 1, 7), 16, 10).cast("long") * buckets / (16**7)).cast("int"))
     per = rows.groupBy("source", "bucket").agg(F.sum("size").alias("n"))
     before = per.select("source", "bucket", (F.sum("n").over(W.partitionBy("source").orderBy("bucket")) - F.col("n")).alias("offset"))

@@ -89,7 +89,7 @@ def mix_rows():
     return [*rows, (7, None, "a", "x", "y"), (None, "one two", "b", "x", "y"), (5, rows[5][1], rows[5][2], "x", "y")]
 
 
-def test_mix(spark, monkeypatch):
+def test_mix(spark):
     rows = mix_rows()
     df = spark.createDataFrame(rows, SCHEMA)
     got = mixing.mix(df).collect()
@@ -104,8 +104,8 @@ def test_mix(spark, monkeypatch):
         taken[r.source] += r.taken
     assert all(taken[s] == math.floor(want[s]) for s in sizes)
     key = lambda r: (str(r.doc_id), r["size"], str(r.source), r.taken)
-    monkeypatch.setattr(mixing, "BUCKET_ROWS", 7)
-    assert sorted(map(key, mixing.mix(df.repartition(7)).collect())) == sorted(map(key, got))
+    for buckets in (1, 50):
+        assert sorted(map(key, mixing.mix(df.repartition(7), buckets=buckets).collect())) == sorted(map(key, got))
     assert mixing.mix(df.limit(0)).count() == 0
 
 
