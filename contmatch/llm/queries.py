@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from contmatch.llm import ledger, linededup, mixing, phrases, pieces, private, quality, simhash, tokenfiles
+from contmatch.llm import ledger, linededup, maxent, mixing, phrases, pieces, private, quality, simhash, tokenfiles
 
 QUERIES = {
     "op1_private_spans": private.op1_private_spans,
     "op2_rule_ledger": ledger.op2_rule_ledger,
     "op3_piece_backtracking": pieces.op3_piece_backtracking,
+    "op4_maxent_scores": maxent.op4_maxent_scores,
     "op5_phrase_fingerprints": phrases.op5_phrase_fingerprints,
     "op6_curriculum_mix": mixing.op6_curriculum_mix,
     "op7_token_files": tokenfiles.op7_token_files,
