@@ -108,10 +108,10 @@ def coder():
 
 def test_cuts_keep_the_ids(coder):
     rng = random.Random(1)
-    pool = ["\n\n", "  ", " ", "\n", "\t", "a", "the", "'s", "é", "日", "😀", "\x00", "<|endoftext|>", "12", "\x1c", "\x85", "'", "x" * 30, "\xa0", "\r\n", "　", "\x0b"]
+    pool = ["\n\n", "  ", " ", "\n", "\t", "a", "the", "'s", ".", ",", "ª", "ɐ", "Words", "é", "日", "😀", "\x00", "<|endoftext|>", "12", "\x1c", "\x85", "'", "x" * 30, "\xa0", "\r\n", "　", "\x0b"]
     for _ in range(5000):
         text = "".join(rng.choice(pool) for _ in range(rng.randint(0, 9)))
-        assert np.frombuffer(coder.encode([text])[0], "<u4").tolist() == coder.tokens.encode(text, add_special_tokens=False).ids
+        assert np.frombuffer(coder.encode(text), "<u4").tolist() == coder.tokens.encode(text, add_special_tokens=False).ids
 
 
 @pytest.mark.parametrize("dictionary", [True, False])
