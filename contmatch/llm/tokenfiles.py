@@ -35,9 +35,28 @@ from contmatch.llm.common import arrow_map, documents, parts, shared_dir
 from contmatch.llm.pieces import tokenizer_path
 
 END = 0
-KEPT = 400_000
+#: Cuts that a worker keeps, and the longest worth keeping.
+KEPT, KEPT_CHARS = 300_000, 48
 ROW_GROUP, PAGE = 16 << 20, 64 << 10
-_inner = re.compile(r" (?=\S)").split
+#: Where a text is cut; whether it has other spaces than those.
+_inner, _outer = re.compile(r" (?=\S)").split, re.compile(r" (?!\S)").search
+
+
+class Cuts(dict):
+    """Ids of cuts as bytes, found when first asked for; lead is what stands before each key."""
+
+    def __init__(self, coder: CutEncoder, lead: str) -> None:
+        self.coder, self.lead = coder, lead
+
+    def __missing__(self, cut: str) -> bytes:
+        if "\n" in cut and (lines := self.coder.lines(self, cut)) is not None:
+            return lines
+        ids = self.coder.one(self.lead + cut)
+        if len(cut) <= KEPT_CHARS:
+            if len(self) >= KEPT:
+                self.clear()
+            self[cut] = ids
+        return ids
 
 
 class CutEncoder:
@@ -49,41 +68,41 @@ class CutEncoder:
 
         self.tokens = Tokenizer.from_str(Path(path).read_text())
         self.tokens.encode_special_tokens = True
-        self.batch = getattr(self.tokens, "encode_batch_fast", self.tokens.encode_batch)
-        self.kept: dict[str, bytes] = {}
-
-    @staticmethod
-    def cuts(text: str) -> list[str]:
-        """Pieces that join to the text, cut before each space that a non-space follows and around single line ends."""
-        pieces = text.split(" ")
-        if "" in pieces or any(p[0].isspace() for p in pieces):
-            pieces = _inner(text)
-        out = [pieces[0], *[" " + p for p in pieces[1:]]]
-        if "\n" not in text:
-            return out
-        flat = []
-        for p in out:
-            if "\n" in p and " " not in p[1:]:
-                head, *rest = p.split("\n")
-                if head.strip() and all(r and not r[0].isspace() and not r[-1].isspace() for r in rest) and not head[-1].isspace():
-                    flat.append(head)
-                    for r in rest:
-                        flat += ("\n", r)
-                    continue
-            flat.append(p)
-        return flat
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        """Each text's ids as little-endian unsigned 32-bit integers."""
-        kept = self.kept
-        if len(kept) > KEPT:
-            kept.clear()
-        cut = [self.cuts(t) if t else [] for t in texts]
-        new = list({c for cs in cut for c in cs if c not in kept})
-        for at in range(0, len(new), 4096):
-            some = new[at : at + 4096]
-            kept.update(zip(some, [array("I", e.ids).tobytes() for e in self.batch(some, add_special_tokens=False)], strict=True))
-        return [b"".join(map(kept.__getitem__, cs)) for cs in cut]
+        self.merge = self.tokens.model.tokenize
+        self.first, self.rest = Cuts(self, ""), Cuts(self, " ")
+        # The model's characters for bytes: printable ones stand for themselves, others follow from U+0100.
+        shown = [*range(33, 127), *range(161, 173), *range(174, 256)]
+        hidden = [b for b in range(256) if b not in shown]
+        self.signs = {b: b for b in shown} | {b: 256 + i for i, b in enumerate(hidden)}
+        self.marks = {c: self.whole(c) for c in ".,;:!?"}
+        self.line = self.whole("\n")
+
+    def whole(self, text: str) -> bytes:
+        return array("I", self.tokens.encode(text, add_special_tokens=False).ids).tobytes()
+
+    def one(self, cut: str) -> bytes:
+        """A cut's ids. Latin letters after at most a space are one token to the splitter: they go to the merger alone."""
+        body = cut.removeprefix(" ")
+        if body.isalpha() and max(body) < "\u0250":
+            return array("I", [t.id for t in self.merge(cut.encode().decode("latin-1").translate(self.signs))]).tobytes()
+        if (mark := self.marks.get(cut[-1])) is not None and body[:-1].isalpha():
+            return (self.rest if cut[0] == " " else self.first)[body[:-1]] + mark
+        return self.whole(cut)
+
+    def lines(self, cuts: Cuts, cut: str) -> bytes | None:
+        """The ids of a cut with single line ends between other characters: each line end is a token."""
+        head, *rest = cut.split("\n")
+        if " " in cut or not head or head[-1].isspace() or not all(r and not r[0].isspace() and not r[-1].isspace() for r in rest):
+            return None
+        return self.line.join([cuts[head], *map(self.first.__getitem__, rest)])
+
+    def encode(self, text: str) -> bytes:
+        """A text's ids as little-endian unsigned 32-bit integers."""
+        if not text:
+            return b""
+        pieces = _inner(text) if _outer(text) else text.split(" ")
+        ids = self.first[pieces[0]] if pieces[0] else b""
+        return ids + b"".join(map(self.rest.__getitem__, pieces[1:]))
 
 
 @cache
@@ -103,7 +122,7 @@ def write_tokens(docs: DataFrame, folder: str, path: str, end: int = END, dictio
         for whole in batches:
             for at in range(0, whole.num_rows, 256):
                 b = whole.slice(at, 256)
-                ids = [x + tail for x in coder.encode([t or "" for t in b.column("text").to_pylist()])]
+                ids = [coder.encode(t) + tail if t else tail for t in b.column("text").to_pylist()]
                 n = np.array([len(x) // 4 for x in ids], np.int32)
                 lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(n)]), pa.int32()), pa.array(np.frombuffer(b"".join(ids), "<i4")))
                 yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(np.full(len(n), part, np.int32)), pa.array(n.astype(np.int64)), lists], ["doc_id", "part", "n_tokens", "ids"])
