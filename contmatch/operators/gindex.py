@@ -71,10 +71,8 @@ def _prune(cand: DataFrame, fitting: DataFrame, pairs: list[tuple[int, int]]) ->
 def by_pair(cand: DataFrame, fitting: DataFrame, q: QueryGraph, rounds: int | None = 2) -> DataFrame:
     """The pair rule over all query edges, rounds times or until no candidate falls."""
     before = None
-    for i in range(rounds if rounds is not None else 1_000):
-        cand = _prune(cand, fitting, q.arcs())
-        if rounds is None or i % 2:
-            cand = written(cand, "cand")
+    for _ in range(rounds if rounds is not None else 1_000):
+        cand = written(_prune(cand, fitting, q.arcs()), "cand")
         if rounds is None:
             n = cand.count()
             if n == before:
@@ -98,12 +96,10 @@ def by_tree(cand: DataFrame, fitting: DataFrame, q: QueryGraph) -> DataFrame:
     """The pair rule along a spanning tree from the rarest label: parents need children, then children need parents."""
     sizes = {r.u: r.n for r in cand.groupBy("u").agg(F.count("*").alias("n")).collect()}  # a row for each query vertex
     tree = spanning_tree(q, min(range(q.n), key=lambda u: (sizes.get(u, 0), u)))
-    for parent, child in reversed(tree):
-        cand = _prune(cand, fitting, [(parent, child)])
-    cand = written(cand, "cand")
-    for parent, child in tree:
-        cand = _prune(cand, fitting, [(child, parent)])
-    return written(cand, "cand")
+    steps = [(parent, child) for parent, child in reversed(tree)] + [(child, parent) for parent, child in tree]
+    for step in steps:  # each step uses the one before three times, so it is stored
+        cand = written(_prune(cand, fitting, [step]), "cand")
+    return cand
 
 
 def candidates(arcs: DataFrame, vertices: DataFrame, q: QueryGraph, filter: str = "nlf", rounds: int | None = 2) -> DataFrame:
@@ -111,7 +107,7 @@ def candidates(arcs: DataFrame, vertices: DataFrame, q: QueryGraph, filter: str
         return by_label(vertices, q)
     if filter == "nlf":
         return by_nlf(arcs, q)
-    fitting = for_query(arcs, q)
+    fitting = written(for_query(arcs, q), "fitting")
     if filter == "pair":
         return by_pair(by_label(vertices, q), fitting, q, rounds)
     if filter == "nlf+pair":
