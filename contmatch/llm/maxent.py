@@ -29,9 +29,9 @@ from pyspark.sql import functions as F
 
 from contmatch.llm.common import documents, texts, written
 
-CLASSES, MEMBERS = 32, 32
+CLASSES, MEMBERS = 24, 24
 OUTCOMES = CLASSES * MEMBERS
-TAIL = 320
+TAIL = 180
 #: Frequent words that are outcomes of their own; one more is the end.
 OWN = OUTCOMES - TAIL - 1
 END = OWN
@@ -84,7 +84,6 @@ class Vocabulary:
         self.types = types + (ends > 0)
         self.spread = self.total + 0.5 * (self.types + 1)
         self.ends = ends
-        self.own = {w: i for i, (w, _) in enumerate(head[:OWN])}
         self.tail_n, self.tail_v = np.zeros(TAIL), np.zeros(TAIL)
         for b, (n, v) in tails.items():
             self.tail_n[b], self.tail_v[b] = n, v
@@ -92,11 +91,13 @@ class Vocabulary:
             self.tail_n[bucket(w) - OWN - 1] -= c
             self.tail_v[bucket(w) - OWN - 1] -= 1
         self.log_spread = np.log10(self.tail_n + 0.5 * (self.tail_v + 1))
-        #: By head word: outcome, count, base log10, log10 of its share of the bucket (0 for an outcome of its own).
-        self.head: dict[bytes, tuple[int, float, float]] = {}
-        for i, (w, c) in enumerate(head):
-            o = i if i < OWN else bucket(w)
-            self.head[w] = (o, self.base(c), 0.0 if i < OWN else float(np.log10(c + 0.5) - self.log_spread[o - OWN - 1]))
+        #: Head words by place; by place, the outcome, the base's log10 and log10 of the share of the bucket.
+        self.head: dict[bytes, int] = {w: i for i, (w, _) in enumerate(head)}
+        c = np.array([c for _, c in head], float)
+        self.outcome = np.array([i if i < OWN else bucket(w) for i, (w, _) in enumerate(head)], np.uint32)
+        self.base_log = np.log10((c + 0.5) / self.spread)
+        self.share_log = np.zeros(len(head))
+        self.share_log[OWN:] = np.log10(c[OWN:] + 0.5) - self.log_spread[self.outcome[OWN:].astype(int) - OWN - 1]
         n = np.zeros(OUTCOMES)
         n[: len(head[:OWN])] = [c for _, c in head[:OWN]]
         n[END], n[OWN + 1 :] = ends, self.tail_n
@@ -112,7 +113,17 @@ def vocabulary(counted: DataFrame, ends: int) -> Vocabulary:
     """counted: written counts."""
     tail = F.pmod(F.crc32(F.expr("substring(word, greatest(length(word) - 2, 1), 3)")), F.lit(TAIL)).cast("int")
     by = counted.groupBy(tail.alias("b")).agg(F.sum("c").alias("n"), F.count("*").alias("v")).collect()  # TAIL rows
-    head = counted.where(f"length(word) <= {HEAD_BYTES}").orderBy(F.desc("c"), "word").limit(HEAD).collect()
+    short = counted.where(f"length(word) <= {HEAD_BYTES}")
+    # The head is every word at least as frequent as some step of a log scale: the lowest at which it has room.
+    steps = sorted(short.groupBy(F.floor(F.log2("c") * 64).alias("step")).agg(F.count("*").alias("n")).collect(), reverse=True)  # a few thousand rows at most
+    room, least = HEAD, None
+    for r in steps:
+        room -= r.n
+        if room < 0:
+            break
+        least = r.step
+    head = short.where(F.floor(F.log2("c") * 64) >= least).collect() if least is not None else []
+    head.sort(key=lambda r: (-r.c, bytes(r.word)))
     tails = {r.b: (r.n, r.v) for r in by}
     words, types = sum(n for n, _ in tails.values()), sum(v for _, v in tails.values())
     return Vocabulary([(bytes(r.word), r.c) for r in head], ends, words, types, tails)
@@ -192,14 +203,23 @@ class Model:
                 table[at_rows] += g
 
 
-def outcomes_of(words: Vocabulary, text_words: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray]:
-    """The outcomes of texts one after another, an end after each, and where each begins."""
-    head, out, starts = words.head, [], []
+def outcomes_of(words: Vocabulary, text_words: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of texts one after another, an end after each: outcomes, where each text begins, places in the head (-1: none)."""
+    get, places, starts = words.head.get, [], []
     for ws in text_words:
-        starts.append(len(out))
-        out += [got[0] if (got := head.get(w)) is not None else bucket(w) for w in ws]
-        out.append(END)
-    return np.array(out, np.int64).astype(np.uint32), np.array(starts, np.int64)
+        starts.append(len(places))
+        places += [get(w, -1) for w in ws]
+        places.append(-2)
+    place = np.array(places, np.int64)
+    out = words.outcome[place] if len(words.outcome) else np.zeros(len(place), np.uint32)
+    ends = np.append(np.array(starts, np.int64)[1:], len(place)) - 1
+    out[ends] = END
+    for t, start in enumerate(starts):
+        rare = np.flatnonzero(place[start : ends[t]] == -1)
+        if len(rare):
+            ws = text_words[t]
+            out[start + rare] = [bucket(ws[i]) for i in rare.tolist()]
+    return out, np.array(starts, np.int64), place
 
 
 def trained(docs: DataFrame, sent, start: np.ndarray) -> np.ndarray:
@@ -214,7 +234,7 @@ def trained(docs: DataFrame, sent, start: np.ndarray) -> np.ndarray:
             model, seen, tokens = Model(words, w), [np.zeros(1 << BITS, np.float32), np.zeros(1 << BITS, np.float32)], 0
             for whole in batches:
                 for at in range(0, whole.num_rows, 256):
-                    o, starts = outcomes_of(words, [words_of(t) for t in texts(whole.slice(at, 256))])
+                    o, starts, _ = outcomes_of(words, [words_of(t) for t in texts(whole.slice(at, 256))])
                     model.learn(o, starts, seen)
                     tokens += len(o)
             if tokens:
@@ -256,27 +276,24 @@ def language_scores(docs: DataFrame) -> DataFrame:
         from pyspark import TaskContext
 
         words, row = sent.value, TaskContext.get().partitionId() << 40
-        model, head, end = Model(words, final.value), words.head, words.base(words.ends)
+        model, end = Model(words, final.value), words.base(words.ends)
         for whole in batches:
             for at in range(0, whole.num_rows, 256):
                 b = whole.slice(at, 256)
                 split = [words_of(t) for t in texts(b)]
-                o, starts = outcomes_of(words, split)
-                logs = np.add.reduceat(model.log10(o, starts), starts)
-                n, known, base, score, rare, times = [], [], [], [], [], []
-                for ws, log in zip(split, logs.tolist(), strict=True):
-                    s, t, k, other = end, log, int(words.ends > 0), []
-                    for w, c in Counter(ws).items():
-                        if (got := head.get(w)) is not None:
-                            s, t, k = s + c * got[1], t + c * got[2], k + c
-                        else:
-                            other.append((w, c))
-                    n.append(len(ws) + 1)
-                    known.append(k)
-                    base.append(s)
-                    score.append(t)
-                    rare.append([w for w, _ in other])
-                    times.append([c for _, c in other])
+                o, starts, place = outcomes_of(words, split)
+                known_word = place >= 0
+                at = np.where(known_word, place, 0)
+                base_log = np.where(known_word, words.base_log[at], 0.0) if len(words.head) else np.zeros(len(o))
+                share_log = np.where(known_word, words.share_log[at], 0.0) if len(words.head) else np.zeros(len(o))
+                total = lambda x, starts=starts: np.add.reduceat(x, starts)
+                n, known = [len(ws) + 1 for ws in split], total(known_word.astype(np.int64)) + int(words.ends > 0)
+                base, score = total(base_log) + end, total(model.log10(o, starts) + share_log)
+                rare, times = [], []
+                for ws, start in zip(split, starts.tolist(), strict=True):
+                    other = Counter([ws[i] for i in np.flatnonzero(place[start : start + len(ws)] == -1).tolist()])
+                    rare.append(list(other))
+                    times.append(list(other.values()))
                 yield pa.RecordBatch.from_arrays(
                     [b.column("doc_id"), pa.array(range(row, row + len(n)), pa.int64()), pa.array(n, pa.int64()), pa.array(known, pa.int64()), pa.array(base, pa.float64()), pa.array(score, pa.float64()), pa.array(rare, pa.list_(pa.binary())), pa.array(times, pa.list_(pa.int64()))],
                     ["doc_id", "row", "n_tokens", "known", "base", "score", "rare", "times"],

@@ -48,11 +48,11 @@ def test_base_equals_brute_force_and_the_model_is_better(spark, monkeypatch):
 
 
 def test_probabilities_sum_to_one():
-    words = maxent.Vocabulary([(b"w%d" % i, 50 - i) for i in range(40)], 10, 2000, 300, {maxent.bucket(b"w%d" % i) - maxent.OWN - 1: (60, 5) for i in range(40)})
+    words = maxent.Vocabulary([(b"w%d" % i, 50 - i) for i in range(40)], 10, 90_000, 9000, {b: (500, 50) for b in range(maxent.TAIL)})
     rng = np.random.default_rng(1)
     model = maxent.Model(words, rng.normal(0, 0.3, maxent.Model.SIZE).astype(np.float32))
     # The last token only is varied, so what stands before it does not change.
-    total = sum(10 ** model.log10(np.array([3, 900, 7, x], np.uint32), np.array([0]))[3] for x in range(maxent.OUTCOMES))
+    total = sum(10 ** model.log10(np.array([3, 500, 7, x], np.uint32), np.array([0]))[3] for x in range(maxent.OUTCOMES))
     assert abs(total - 1) < 1e-4
 
 
