@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from contmatch import registry
 from contmatch.operators.graph import both_ways
 from contmatch.operators.updates import SAMPLE
 from contmatch.sources import workloads
@@ -168,7 +169,7 @@ def _(s, d):
 
 @op("agg_pivot", f"{G} select vlabel, " + ", ".join(f"nullif(count(*) filter (where xlabel = {i}), 0) as l{i}" for i in range(6)) + " from a group by vlabel")
 def _(s, d):
-    out = graph(s, d).arcs().groupBy("vlabel").pivot("xlabel", list(range(6))).agg(F.count("*"))
+    out = graph(s, d).arcs().groupBy("vlabel").pivot("xlabel", list(range(6))).agg(F.count("v"))
     return out.withColumnsRenamed({str(i): f"l{i}" for i in range(6)})
 
 
@@ -310,10 +311,9 @@ def _(s, d):
     return s.sql("select * from describe_pattern('(a:0)-[0]-(b:1)-[*]-(c:2)')")
 
 
-@op("stream_delta")
+@op("stream_delta", f"select sign, u0, u1, u2 from ({registry.delta_sql(registry.W1, registry.INSERT, registry.FIXTURES['qtri'])}) t")
 def _(s, d):
     """The stream in two micro-batches of files: the rows of the delta sink."""
-    from contmatch import registry
     from contmatch.streaming.stream import Matcher
 
     g, u = registry.stream(s, d, "insert")
