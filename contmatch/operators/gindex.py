@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from contmatch.operators.graph import FOREVER, PropertyGraph, both_ways, labelled
 from contmatch.operators.updates import lifetimes
 from contmatch.plans.query import QueryGraph
-from contmatch.storage import written
+from contmatch.storage import small, written
 
 
 def live_arcs(lives: DataFrame, vertices: DataFrame) -> DataFrame:
@@ -28,12 +28,12 @@ def live_arcs(lives: DataFrame, vertices: DataFrame) -> DataFrame:
 def for_query(arcs: DataFrame, q: QueryGraph) -> DataFrame:
     """arcs whose labels fit a query arc, once for each such arc (u, w): one scan against a table of the query's size."""
     rows = [(u, w, q.vlabels[u], q.vlabels[w], q.elabel[u, w]) for u, w in q.arcs()]
-    t = F.broadcast(arcs.sparkSession.createDataFrame(rows, "u int, w int, la int, lb int, le int"))
+    t = F.broadcast(small(arcs.sparkSession, rows, "u int, w int, la int, lb int, le int"))
     return arcs.join(t, (arcs.vlabel == t.la) & (arcs.xlabel == t.lb) & (t.le.isNull() | (arcs.elabel == t.le))).select("u", "w", "v", "x", "born", "died")
 
 
 def by_label(vertices: DataFrame, q: QueryGraph) -> DataFrame:
-    t = vertices.sparkSession.createDataFrame([(u, x) for u, x in enumerate(q.vlabels)], "u int, la int")
+    t = small(vertices.sparkSession, [(u, x) for u, x in enumerate(q.vlabels)], "u int, la int")
     return vertices.join(F.broadcast(t), F.col("vlabel") == F.col("la")).select("u", "v")
 
 
@@ -45,8 +45,8 @@ def by_nlf(arcs: DataFrame, q: QueryGraph, use_elabel: bool = True) -> DataFrame
             k = u, q.vlabels[u], e if use_elabel else None, x
             need[k] = need.get(k, 0) + n
     rows = [(*k, n) for k, n in need.items()]
-    t = F.broadcast(arcs.sparkSession.createDataFrame(rows, "u int, la int, le int, lx int, need int"))
-    wanted = arcs.sparkSession.createDataFrame([(u, sum(k[0] == u for k in need)) for u in range(q.n)], "u int, rules long")
+    t = F.broadcast(small(arcs.sparkSession, rows, "u int, la int, le int, lx int, need int"))
+    wanted = small(arcs.sparkSession, [(u, sum(k[0] == u for k in need)) for u in range(q.n)], "u int, rules long")
     cnt = arcs.select("v", "x", "vlabel", "elabel", "xlabel").distinct().groupBy("v", "vlabel", "elabel", "xlabel").agg(F.count("*").alias("cnt"))
     same = (cnt.vlabel == t.la) & (cnt.xlabel == t.lx)
     exact = cnt.join(t, same & (cnt.elabel == t.le)).where("cnt >= need").select("u", "v")
@@ -59,11 +59,11 @@ def by_nlf(arcs: DataFrame, q: QueryGraph, use_elabel: bool = True) -> DataFrame
 
 def _prune(cand: DataFrame, fitting: DataFrame, pairs: list[tuple[int, int]]) -> DataFrame:
     """Candidates with a candidate neighbour for each of the query arcs in pairs (u needs w)."""
-    t = F.broadcast(cand.sparkSession.createDataFrame(pairs, "u int, w int"))
+    t = F.broadcast(small(cand.sparkSession, pairs, "u int, w int"))
     there = fitting.join(t, ["u", "w"]).join(cand.withColumnsRenamed({"u": "w", "v": "x"}), ["w", "x"], "left_semi")
     met = there.select("u", "w", "v").distinct().groupBy("u", "v").agg(F.count("*").alias("met"))
     wanted = {u: sum(p[0] == u for p in pairs) for u, _ in pairs}
-    rules = F.broadcast(cand.sparkSession.createDataFrame(list(wanted.items()), "u int, rules long"))
+    rules = F.broadcast(small(cand.sparkSession, list(wanted.items()), "u int, rules long"))
     good = met.join(rules, "u").where("met = rules").select("u", "v")
     return cand.join(rules, "u", "left_anti").unionByName(cand.join(good, ["u", "v"], "left_semi"))
 
@@ -143,7 +143,7 @@ class GlobalIndex:
         self.cand.write.mode("overwrite").parquet(f"{path}/v{self.version}/cand")
         self.iarc.write.mode("overwrite").partitionBy("u", "w").parquet(f"{path}/v{self.version}/iarc")
         spark = self.cand.sparkSession
-        spark.createDataFrame([(self.version,)], "version int").write.mode("overwrite").parquet(f"{path}/current")
+        small(spark, [(self.version,)], "version int").write.mode("overwrite").parquet(f"{path}/current")
 
     @classmethod
     def load(cls, spark: SparkSession, path: str) -> GlobalIndex:

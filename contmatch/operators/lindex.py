@@ -20,7 +20,7 @@ from contmatch.operators.gindex import GlobalIndex
 from contmatch.operators.updates import oriented
 from contmatch.plans.order import delta_sequence, remote_sequence
 from contmatch.plans.query import Arc, QueryGraph
-from contmatch.storage import written
+from contmatch.storage import small, written
 
 #: An arc lives strictly around the update of a seed.
 AROUND = "born < shiftright(sid, 1) and died > shiftright(sid, 1)"
@@ -34,53 +34,46 @@ def seeds(u: DataFrame, vertices: DataFrame, index: GlobalIndex, q: QueryGraph,
     return o.join(index.of(ua).withColumnRenamed("v", "a"), "a", "left_semi").join(index.of(ub).withColumnRenamed("v", "b"), "b", "left_semi").select("sid", "seq", "sign", "a", "b")
 
 
-def _reach(c: DataFrame, index: GlobalIndex, u: int, w: int) -> DataFrame:
-    """(sid, a, b, v): candidates of w next to a candidate of u."""
-    i = index.arcs(u, w)
-    return c.join(i, "v").where(AROUND).where("x <> a and x <> b").select("sid", "a", "b", F.col("x").alias("v")).distinct()
-
-
-def adjacent(s: DataFrame, index: GlobalIndex, q: QueryGraph, arc: Arc) -> dict[int, DataFrame]:
-    """Candidates of the vertices next to the pivot; those next to both ends are in the lists of both."""
-    out = {}
-    for u in q.residual(*arc):
-        ends = [(e, c) for e, c in zip(arc, ("a", "b"), strict=True) if e in q.neighbours(u)]
-        if not ends:
-            continue
-        e, c = ends[0]
-        i = index.arcs(e, u)
-        rows = s.join(i, s[c] == i.v).where(AROUND).where("x <> a and x <> b").select("sid", "a", "b", F.col("x").alias("v"))
-        for e, c in ends[1:]:
-            i = index.arcs(e, u).withColumnsRenamed({"v": "iv", "x": "ix"})
-            rows = rows.join(i, (rows[c] == i.iv) & (rows.v == i.ix) & (i.born < F.shiftright("sid", 1)) & (i.died > F.shiftright("sid", 1)), "left_semi")
-        out[u] = rows.distinct()
-    return out
+def all_seeds(u: DataFrame, vertices: DataFrame, index: GlobalIndex, q: QueryGraph, arcs: list[Arc], both: bool = False) -> DataFrame:
+    """(p, sid, seq, sign, a, b): the seeds of every pivot arc p, in one plan."""
+    rows = [(p, a, b, q.vlabels[a], q.vlabels[b], q.elabel[a, b]) for p, (a, b) in enumerate(arcs)]
+    t = F.broadcast(small(u.sparkSession, rows, "p int, ua int, ub int, la int, lb int, le int"))  # of the pattern's size
+    o = oriented(u, vertices, both)
+    fit = o.join(t, (o.alabel == t.la) & (o.blabel == t.lb) & (t.le.isNull() | (o.elabel == t.le))).select("p", "ua", "ub", "sid", "seq", "sign", "a", "b")
+    for end, v in (("ua", "a"), ("ub", "b")):
+        fit = fit.join(index.cand.select(F.col("u").alias(end), F.col("v").alias(v)), [end, v], "left_semi")
+    return fit.select("p", "sid", "seq", "sign", "a", "b")
+
+
+def adjacent(s: DataFrame, index: GlobalIndex, q: QueryGraph, arcs: list[Arc]) -> DataFrame:
+    """(p, sid, a, b, u, v): candidates of the vertices next to the pivots, of all pivot arcs p in one join.
+
+    A vertex next to both ends must be in the lists of both: it then comes twice.
+    """
+    steps = [(p, side, end, u, sum(e in q.neighbours(u) for e in arc)) for p, arc in enumerate(arcs) for u in q.residual(*arc) for side, end in enumerate(arc) if end in q.neighbours(u)]
+    t = F.broadcast(small(s.sparkSession, steps, "p int, side int, end int, to int, wanted int"))  # of the pattern's size
+    i = index.iarc.withColumnsRenamed({"u": "end", "w": "to"})
+    ask = s.join(t, "p").select("p", "sid", "a", "b", "end", "to", "wanted", F.when(F.col("side") == 0, F.col("a")).otherwise(F.col("b")).alias("v"))
+    hit = ask.join(i, ["end", "to", "v"]).where(AROUND).where("x <> a and x <> b").select("p", "sid", "a", "b", F.col("to").alias("u"), F.col("x").alias("v"), "end", "wanted").distinct()
+    return hit.groupBy("p", "sid", "a", "b", "u", "v", "wanted").agg(F.count("*").alias("n")).where("n = wanted").select("p", "sid", "a", "b", "u", "v")
+
 
+def reached(done: DataFrame, index: GlobalIndex, steps: list[tuple[int, int, int, int]]) -> DataFrame:
+    """(p, sid, a, b, u, v): what touches a candidate of each of its known neighbours; steps: (p, known, u, how many)."""
+    t = F.broadcast(small(done.sparkSession, steps, "p int, u int, to int, wanted int"))
+    i = index.iarc.withColumnRenamed("w", "to")
+    hit = done.join(t, ["p", "u"]).join(i, ["u", "to", "v"]).where(AROUND).where("x <> a and x <> b")
+    hit = hit.select("p", "sid", "a", "b", F.col("to").alias("u"), F.col("x").alias("v"), F.col("u").alias("known"), "wanted").distinct()
+    return hit.groupBy("p", "sid", "a", "b", "u", "v", "wanted").agg(F.count("*").alias("n")).where("n = wanted").select("p", "sid", "a", "b", "u", "v")
 
-def prune(near: dict[int, DataFrame], index: GlobalIndex, q: QueryGraph, sequence: list[int]) -> dict[int, DataFrame]:
-    """Along the sequence each set keeps what touches every earlier neighbour's set."""
-    done: dict[int, DataFrame] = {}
-    for u in sequence:
-        c = near[u]
-        for w in done:
-            if w in q.neighbours(u):
-                c = c.join(_reach(done[w], index, w, u).select("sid", "v"), ["sid", "v"], "left_semi")
-        done[u] = c
-    return done
-
-
-def remote(done: dict[int, DataFrame], index: GlobalIndex, q: QueryGraph, arc: Arc) -> dict[int, DataFrame]:
-    """Candidates of the vertices not next to the pivot, reached from the first neighbour, then pruned by the others."""
-    done = dict(done)
-    for u in remote_sequence(q.residual(*arc), list(done)):
-        known = [w for w in q.residual(*arc)[u] if w in done]
-        if not known:
-            raise ValueError("the pattern is not connected")
-        c = _reach(done[known[0]], index, known[0], u)
-        for w in known[1:]:
-            c = c.join(_reach(done[w], index, w, u).select("sid", "v"), ["sid", "v"], "left_semi")
-        done[u] = c
-    return done
+
+def sequences(near: dict[int, list[int]], q: QueryGraph, arcs: list[Arc], sizes: Mapping[tuple[int, int], int]) -> list[list[int]]:
+    """By pivot, the vertices in the order in which their candidates become final: near ones by size, then the others."""
+    out = []
+    for p, arc in enumerate(arcs):
+        first = delta_sequence(near[p], {u: sizes.get((p, u), 0) for u in near[p]})
+        out.append(first + remote_sequence(q.residual(*arc), first))
+    return out
 
 
 @dataclass(frozen=True)
@@ -112,34 +105,47 @@ def build(u: DataFrame, vertices: DataFrame, index: GlobalIndex, q: QueryGraph,
 
     delta: where the pruning order's sizes come from: 'batch' counts them, 'none' takes the query's order.
     """
-    any_seed, any_cand, any_arc = [], [], []
-    near = {}
-    for p, arc in enumerate(arcs):
-        s = seeds(u, vertices, index, q, arc, both)
-        any_seed.append(s.withColumn("p", F.lit(p)))
-        near[p] = adjacent(s, index, q, arc)
-    stored = written(reduce(DataFrame.unionByName, any_seed), "seeds")
+    stored = written(all_seeds(u, vertices, index, q, arcs, both), "seeds")
     spark = u.sparkSession
     if q.n == 2:
-        return LocalIndex(stored, spark.createDataFrame([], "p int, sid long, u int, v long"), spark.createDataFrame([], "p int, sid long, u int, w int, v long, x long"))
-    # Sets next to the pivots are stored and counted once for all pivots; they feed several branches below.
-    first = written(reduce(DataFrame.unionByName, [c.select(F.lit(p).alias("p"), F.lit(x).alias("u"), "sid", "a", "b", "v") for p in near for x, c in near[p].items()]), "near")
+        return LocalIndex(stored, small(spark, [], "p int, sid long, u int, v long"), small(spark, [], "p int, sid long, u int, w int, v long, x long"))
+    # All pivots advance together: as many joins as vertices, whatever the number of pivots.
+    first = written(adjacent(stored, index, q, arcs), "near")
     sizes: Mapping[tuple[int, int], int] = {}
     if delta == "batch":
         sizes = {(r.p, r.u): r.n for r in first.groupBy("p", "u").agg(F.count("*").alias("n")).collect()}
-    for p, arc in enumerate(arcs):
-        mine = {x: first.where((F.col("p") == p) & (F.col("u") == x)).select("sid", "a", "b", "v") for x in near[p]}
-        done = prune(mine, index, q, delta_sequence(list(mine), {x: sizes.get((p, x), 0) for x in mine}))
-        done = remote(done, index, q, arc)
-        any_cand += [c.select(F.lit(p).alias("p"), "sid", F.lit(x).alias("u"), "v") for x, c in done.items()]
-    lcand = written(reduce(DataFrame.unionByName, any_cand), "lcand")
+    near = {p: [x for x in q.residual(*arc) if any(e in q.neighbours(x) for e in arc)] for p, arc in enumerate(arcs)}
+    order = sequences(near, q, arcs, sizes)
+    done = None
+    for r in range(q.n - 2):
+        steps, plain, cut = [], [], []
+        for p, arc in enumerate(arcs):
+            x = order[p][r]
+            known = [w for w in q.residual(*arc)[x] if w in order[p][:r]]
+            if not known and x not in near[p]:
+                raise ValueError("the pattern is not connected")
+            steps += [(p, w, x, len(known)) for w in known]
+            if x in near[p]:
+                (cut if known else plain).append((p, x))
+        pick = lambda rows: first.join(F.broadcast(small(spark, rows, "p int, u int")), ["p", "u"], "left_semi").select("p", "sid", "a", "b", "u", "v")
+        parts = [pick(plain)] if plain else []
+        if steps:
+            hit = reached(done, index, steps)
+            if cut:  # vertices next to the pivot are pruned by what is reached, the others come from it
+                rows = F.broadcast(small(spark, cut, "p int, u int"))
+                parts.append(pick(cut).join(hit, ["p", "sid", "u", "v"], "left_semi").select("p", "sid", "a", "b", "u", "v"))
+                hit = hit.join(rows, ["p", "u"], "left_anti").select("p", "sid", "a", "b", "u", "v")
+            parts.append(hit)
+        new = reduce(DataFrame.unionByName, parts)
+        done = written(new if done is None else done.unionByName(new), "done")
+    lcand = done.select("p", "sid", "u", "v")
     # Seeds with an empty set are over.
     full = lcand.select("p", "sid", "u").distinct().groupBy("p", "sid").agg(F.count("*").alias("n")).where(f"n = {q.n - 2}").select("p", "sid")
     lcand = written(lcand.join(full, ["p", "sid"], "left_semi").select("p", "sid", "u", "v"), "lcand")
     arc_of = [(p, x, w) for p, arc in enumerate(arcs) for x, ws in q.residual(*arc).items() for w in ws]
     if not arc_of:
-        return LocalIndex(stored, lcand, spark.createDataFrame([], "p int, sid long, u int, w int, v long, x long"))
-    wanted = F.broadcast(spark.createDataFrame(arc_of, "p int, u int, w int"))
+        return LocalIndex(stored, lcand, small(spark, [], "p int, sid long, u int, w int, v long, x long"))
+    wanted = F.broadcast(small(spark, arc_of, "p int, u int, w int"))
     i = index.iarc
     both_ends = lcand.join(wanted, ["p", "u"]).join(i, ["u", "w", "v"]).where(AROUND).select("p", "sid", "u", "w", "v", "x")
     larc = both_ends.join(lcand.withColumnsRenamed({"u": "w", "v": "x"}), ["p", "sid", "w", "x"], "left_semi").select("p", "sid", "u", "w", "v", "x")

@@ -15,7 +15,7 @@ from pyspark.sql import Window as W
 
 from contmatch.operators.graph import FOREVER, PropertyGraph, labelled
 from contmatch.plans.query import QueryGraph
-from contmatch.storage import numbered
+from contmatch.storage import numbered, small
 
 #: One edge in ten, the same in every engine.
 SAMPLE = "((src * 31 + dst * 17) % 101) % 10 = 0"
@@ -82,7 +82,7 @@ def oriented(u: DataFrame, vertices: DataFrame, both: bool = False) -> DataFrame
 def pivots(u: DataFrame, q: QueryGraph, vertices: DataFrame, literal: bool = False) -> DataFrame:
     """(seq, ua, ub): the query arcs whose labels an update's edge has; literal leaves edge labels out."""
     spark = u.sparkSession
-    table = spark.createDataFrame([(a, b, q.vlabels[a], q.vlabels[b], None if literal else q.elabel[a, b]) for a, b in q.arcs()], "ua int, ub int, la int, lb int, le int")
+    table = small(spark, [(a, b, q.vlabels[a], q.vlabels[b], None if literal else q.elabel[a, b]) for a, b in q.arcs()], "ua int, ub int, la int, lb int, le int")
     t = F.broadcast(table)  # one row for each query arc
     o = oriented(u, vertices)
     return o.join(t, (o.alabel == t.la) & (o.blabel == t.lb) & (t.le.isNull() | (o.elabel == t.le))).select("seq", "ua", "ub")

@@ -206,7 +206,7 @@ register("lindex_seed", f"{SEEDS} select seq, a, b from s")(lambda s, d: ready(s
 def lindex_adjacent(spark, sf_dir):
     """Candidates of the vertex next to the pivot (0, 1), before any pruning."""
     r = ready(spark, sf_dir)
-    return lindex.adjacent(r.local.seeds.where("p = 0"), r.index, TAIL, (0, 1))[2].select(F.shiftright("sid", 1).alias("seq"), "v")
+    return lindex.adjacent(r.local.seeds.where("p = 0"), r.index, TAIL, [(0, 1)]).select(F.shiftright("sid", 1).alias("seq"), "v")
 
 
 @register("lindex_complete_check", "select 0::int as u, 0::bigint as v where false")

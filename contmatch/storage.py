@@ -55,3 +55,13 @@ def numbered(df: DataFrame, order: list, name: str = "seq") -> DataFrame:
     inner = F.row_number().over(W.partitionBy("__part").orderBy(*order))
     out = ranged.withColumn("__inner", inner).join(F.broadcast(before), "__part")  # a row for each range
     return out.withColumn(name, (F.col("__inner") + F.col("__before")).cast("long")).drop("__part", "__inner", "__before")
+
+
+def small(spark: SparkSession, rows: list[tuple], schema: str) -> DataFrame:
+    """A table of the pattern's size as SQL literals: it is part of the plan, no task makes it."""
+    if not rows:
+        return spark.createDataFrame([], schema)
+    fields = [f.split() for f in schema.split(", ")]
+    text = lambda x: "null" if x is None else str(x)  # noqa: E731  numbers only
+    values = ", ".join(f"({', '.join(map(text, r))})" for r in rows)
+    return spark.sql(f"select {', '.join(f'cast({n} as {t}) as {n}' for n, t in fields)} from values {values} as t({', '.join(n for n, _ in fields)})")
