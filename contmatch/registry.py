@@ -22,7 +22,7 @@ Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
 
-GRAPHS = {"w1": "copurchase", "w2": "commerce30", "w3": "contacts", "w4": "commerce44", "w6_turn": "turns", "w6_page": "hosts"}
+GRAPHS = {"w1": "copurchase", "w2": "commerce30", "w3": "contacts", "w4": "commerce44", "w5": "neighbours", "w6_doc": "copies", "w6_turn": "turns", "w6_page": "hosts"}
 #: Patterns on the commerce graph by kind (customer, order, supplier, nation) and on contacts (edge labels).
 LOCAL = QueryGraph.of((3, 5, 4, 2), ((0, 1), (1, 2), (2, 3), (0, 3)))
 RUMOUR = QueryGraph((0, 0, 0), ((0, 1, 1), (1, 2, 2)))

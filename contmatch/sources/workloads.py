@@ -4,7 +4,7 @@ copurchase: parts bought in one order from 2001 on, six made-up labels. commerce
 suppliers, orders and parts with thirty labels. commerce_kinds: the same with the kind as label. commerce44: the same
 with one vertex label and 44 edge labels, a stream by order date. contacts: users who follow each other on a key within
 a time, one vertex label, seven skewed edge labels, in order of arrival. turns: conversation turns in a row.
-hosts: pages and their hosts.
+hosts: pages and their hosts. neighbours: the six nearest of each vector. copies: near copies among the documents.
 """
 
 from __future__ import annotations
@@ -14,6 +14,7 @@ import random
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from contmatch.operators import similar
 from contmatch.operators.graph import PropertyGraph, both_ways
 from contmatch.plans.query import QueryGraph
 from contmatch.storage import written
@@ -66,6 +67,20 @@ CONTACTS = """select src, dst, elabel, row_number() over (partition by src, dst
   from (select *, {US} as us, lag(user_id) over (partition by {K} order by ts, event_id) as before, lag({US}) over (partition by {K} order by ts, event_id) as before_us from events) e
   where before <> user_id and us - before_us <= {GAP}) c"""
 
+#: DuckDB twins of similar.nearest_edges and similar.copy_edges, by comparing all pairs.
+NEIGHBOURS = f"""select distinct least(a, b) as src, greatest(a, b) as dst, 0 as elabel from (
+  select p.vec_id as a, q.vec_id as b, row_number() over (partition by p.vec_id order by list_dot_product(p.x, q.x) desc, q.vec_id) as k
+  from (select vec_id, list_transform(embedding, lambda c: floor(c::double * {similar.SCALE} + 0.5)) as x from embeddings) p
+  join (select vec_id, list_transform(embedding, lambda c: floor(c::double * {similar.SCALE} + 0.5)) as x from embeddings) q on p.vec_id <> q.vec_id) t where k <= 6"""
+COPIES = r"""select src, dst, elabel from (
+  with o as (select doc_id, text, min(doc_id) over (partition by text) as head from documents where text is not null),
+  w as (select doc_id, regexp_extract_all(text, '[^\x20\x09-\x0D]+') as w from o where doc_id = head),
+  s as (select distinct doc_id, array_to_string(w[i:i + 4], ' ') as g from (select doc_id, w, unnest(range(1, len(w) - 3)) as i from w where len(w) >= 5) t),
+  z as (select doc_id, count(*) as n from s group by doc_id)
+  select head as src, doc_id as dst, 1 as elabel from o where head < doc_id
+  union all select c.a, c.b, 0 from (select p.doc_id as a, q.doc_id as b, count(*) as common from s p join s q on p.g = q.g and p.doc_id < q.doc_id group by 1, 2) c
+  join z x on x.doc_id = c.a join z y on y.doc_id = c.b where 100 * common >= 80 * (x.n + y.n - common)) t"""
+
 
 def edges_sql(name: str, dialect: str, sf: str) -> str:
     """src, dst, elabel of a workload."""
@@ -82,6 +97,10 @@ def edges_sql(name: str, dialect: str, sf: str) -> str:
         return "select src, dst, 0 as elabel from (select conv_id * 1000 + turn as src, lead(conv_id * 1000 + turn) over (partition by conv_id order by turn) as dst from conversations) t where dst is not null"
     if name == "hosts":
         return f"select page_id as src, cast({KIND} + dense_rank() over (order by {w['HOST']}) as bigint) as dst, 0 as elabel from pages where {w['HOST']} <> ''"
+    if name == "neighbours":
+        return NEIGHBOURS
+    if name == "copies":
+        return COPIES
     raise ValueError(name)
 
 
@@ -91,6 +110,10 @@ def vertices_sql(name: str) -> str | None:
         return f"select v, cast(vlabel as int) as vlabel from ({COMMERCE30}) x"
     if name == "commerce_kinds":
         return f"select v, cast((v - v % {KIND}) / {KIND} as int) as vlabel from ({COMMERCE30}) x"
+    if name == "neighbours":
+        return "select vec_id as v, label as vlabel from embeddings"
+    if name == "copies":
+        return "select doc_id as v, case lang when 'en' then 0 when 'fr' then 1 when 'de' then 2 when 'es' then 3 else 4 end as vlabel from documents"
     return None
 
 
@@ -119,7 +142,8 @@ def load(spark: SparkSession, sf_dir: str, name: str = "copurchase") -> Property
     key = spark.sparkContext.applicationId, sf_dir, name
     if key not in _graphs:
         views(spark, sf_dir)
-        edges = written(spark.sql(edges_sql(name, "spark", sf_dir.rstrip("/").rsplit("/", 1)[-1])), "edges")
+        found = {"neighbours": lambda: similar.nearest_edges(spark.table("embeddings")), "copies": lambda: similar.copy_edges(spark.table("documents"))}
+        edges = written(found[name]() if name in found else spark.sql(edges_sql(name, "spark", sf_dir.rstrip("/").rsplit("/", 1)[-1])), "edges")
         sql = vertices_sql(name)
         if sql:
             vertices = spark.sql(sql)
