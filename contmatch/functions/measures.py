@@ -59,6 +59,15 @@ def run_with_budget(spark: SparkSession, method: str, run: Callable[[DataFrame],
     return Run(query_id, method, time.perf_counter() - began, results, processed, bounds.n)
 
 
+def compare(g: PropertyGraph, u: DataFrame, queries: dict[str, QueryGraph], methods: dict[str, Callable], limit_s: float = 60.0, chunks: int = 1) -> list[Run]:
+    """Each method on each pattern, over the relevant updates of one log."""
+    out = []
+    for query_id, q in queries.items():
+        rel = written(relevant(u, q, g.vertices), "relevant")
+        out += [run_with_budget(u.sparkSession, k, lambda part, f=f, q=q: f(g, part, q), query_id, u, rel, limit_s, chunks) for k, f in methods.items()]
+    return out
+
+
 def as_metrics(spark: SparkSession, runs: list[Run], hard: int = 10**9) -> DataFrame:
     """A row for each run and measure."""
     rows = []

@@ -81,24 +81,29 @@ def by_pair(cand: DataFrame, fitting: DataFrame, q: QueryGraph, rounds: int | No
     return cand
 
 
-def spanning_tree(q: QueryGraph, root: int) -> list[tuple[int, int]]:
-    """(parent, child) breadth first."""
-    out, seen = [], [root]
-    for u in seen:
-        for w in q.neighbours(u):
-            if w not in seen:
-                seen.append(w)
-                out.append((u, w))
+def spanning_levels(q: QueryGraph, root: int) -> list[list[tuple[int, int]]]:
+    """(parent, child) arcs of a breadth-first spanning tree, by the parent's depth."""
+    out, seen, level = [], {root}, [root]
+    while level:
+        arcs = []
+        for u in level:
+            for w in q.neighbours(u):
+                if w not in seen:
+                    seen.add(w)
+                    arcs.append((u, w))
+        if arcs:
+            out.append(arcs)
+        level = [w for _, w in arcs]
     return out
 
 
 def by_tree(cand: DataFrame, fitting: DataFrame, q: QueryGraph) -> DataFrame:
     """The pair rule along a spanning tree from the rarest label: parents need children, then children need parents."""
     sizes = {r.u: r.n for r in cand.groupBy("u").agg(F.count("*").alias("n")).collect()}  # a row for each query vertex
-    tree = spanning_tree(q, min(range(q.n), key=lambda u: (sizes.get(u, 0), u)))
-    steps = [(parent, child) for parent, child in reversed(tree)] + [(child, parent) for parent, child in tree]
+    levels = spanning_levels(q, min(range(q.n), key=lambda u: (sizes.get(u, 0), u)))
+    steps = levels[::-1] + [[(child, parent) for parent, child in arcs] for arcs in levels]
     for step in steps:  # each step uses the one before three times, so it is stored
-        cand = written(_prune(cand, fitting, [step]), "cand")
+        cand = written(_prune(cand, fitting, step), "cand")
     return cand
 
 

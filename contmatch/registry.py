@@ -7,6 +7,7 @@ ended, of its edges' lives; no pivot, orbit or index appears in them.
 from __future__ import annotations
 
 from collections.abc import Callable
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -26,7 +27,12 @@ GRAPHS = {"w1": "copurchase", "w2": "commerce30", "w3": "contacts", "w4": "comme
 #: Patterns on the commerce graph by kind (customer, order, supplier, nation) and on contacts (edge labels).
 LOCAL = QueryGraph.of((3, 5, 4, 2), ((0, 1), (1, 2), (2, 3), (0, 3)))
 RUMOUR = QueryGraph((0, 0, 0), ((0, 1, 1), (1, 2, 2)))
-SKEWED = QueryGraph((0, 0, 0), ((0, 1, 6), (1, 2, 6)))
+FLAGGED = QueryGraph((0, 0, 0), ((0, 1, 17), (1, 2, 28), (0, 2, 23)))
+BASKET = QueryGraph.of((15, 0, 20), ((0, 1), (1, 2)))
+TURNS = QueryGraph.of((1, 0, 1, 0), ((0, 1), (1, 2), (2, 3)))
+NEAR = QueryGraph.of((0, 1, 2), ((0, 1), (1, 2)))
+COPIED = QueryGraph.of((0, 0), ((0, 1),))
+SKEWED = QueryGraph((0, 0, 0), ((0, 1, 0), (1, 2, 6)))
 SAMPLE = updates.SAMPLE
 
 
@@ -157,6 +163,8 @@ def built(spark, sf_dir, filter="nlf"):
 
 register("cand_label", f"with {W1} {label_cand_sql(TAIL)}")(lambda s, d: gindex.by_label(workloads.load(s, d).vertices, TAIL).select("u", "v"))
 register("cand_nlf", f"with {W1}, {ARCS} {nlf_cand_sql(TAIL)}")(lambda s, d: built(s, d).cand.select("u", "v"))
+W4 = workloads.oracle_ctes("commerce44")
+register("cand_nlf_elabel", f"with {W4}, {ARCS} {nlf_cand_sql(FLAGGED)}")(lambda s, d: gindex.build(workloads.load(s, d, "commerce44").lives(), workloads.load(s, d, "commerce44").vertices, FLAGGED).cand.select("u", "v"))
 register("cand_pair", f"with {W1}, {ARCS}, {pair_cand_sql(TAIL)} select u, v from c2")(lambda s, d: built(s, d, "pair").cand.select("u", "v"))
 register("cand_tree")(lambda s, d: built(s, d, "tree").cand.select("u", "v"))
 register("cand_pair_fixpoint")(lambda s, d: gindex.build(workloads.load(s, d).lives(), workloads.load(s, d).vertices, TAIL, "pair", None).cand.select("u", "v"))
@@ -253,15 +261,17 @@ def delta_of(spark, sf_dir, q, mode, graph="copurchase", **how):
     return engine.match_delta(g, u, q, **how)
 
 
-for name in ("qtail", "qedge", "qpath4", "qstar3", "qtri", "qsq", "qdiamond", "qpent", "qbowtie", "qtwo"):
+for name in ("qtail", "qedge", "qpath3", "qpath4", "qk4", "qk6minus", "qstar3", "qtri", "qsq", "qdiamond", "qpent", "qbowtie", "qtwo"):
     register(f"delta_{name}_insert", delta_sql(W1, INSERT, FIXTURES[name]))(lambda s, d, q=FIXTURES[name]: delta_of(s, d, q, "insert"))
-for name in ("qtail", "qtri"):
+for name in ("qtail", "qtri", "qpath4", "qstar3", "qsq", "qbowtie"):
     for mode in ("delete", "mixed"):
         register(f"delta_{name}_{mode}", delta_sql(W1, LIVES[mode], FIXTURES[name]))(lambda s, d, q=FIXTURES[name], mode=mode: delta_of(s, d, q, mode))
 register("delta_qtail_task", delta_sql(W1, INSERT, TAIL))(lambda s, d: delta_of(s, d, TAIL, "insert", strategy="task"))
 register("delta_qtail_auto", delta_sql(W1, INSERT, TAIL))(lambda s, d: delta_of(s, d, TAIL, "insert", strategy="auto"))
 register("delta_qtail_edge_orbits", delta_sql(W1, INSERT, TAIL))(lambda s, d: delta_of(s, d, TAIL, "insert", granularity="edge"))
 register("delta_qlocal_insert", delta_sql(W2K, INSERT, LOCAL))(lambda s, d: delta_of(s, d, LOCAL, "insert", "commerce_kinds"))
+for name, graph, q in (("flagged", "commerce44", FLAGGED), ("basket", "commerce30", BASKET), ("neighbours", "neighbours", NEAR), ("copies", "copies", COPIED), ("turns", "turns", TURNS)):
+    register(f"delta_{name}_insert", delta_sql(workloads.oracle_ctes(graph), INSERT, q))(lambda s, d, graph=graph, q=q: delta_of(s, d, q, "insert", graph))
 CONTACTS = workloads.oracle_ctes("contacts")
 ARRIVED = f"""r as (select row_number() over (order by ts, event_id) as seq, src, dst, elabel from ({workloads.CONTACTS.format(**workloads.WORDS['duckdb'], GAP=60 * workloads.MINUTE)}) f where nth = 1),
 l as (select src, dst, elabel::int as elabel, case when 10 * seq > 9 * (select count(*) from r) then seq else 0 end as born, {FOREVER}::bigint as died from r)"""
@@ -350,11 +360,52 @@ def automorphism_census(spark, sf_dir):
     return measures.automorphism_census(spark, sets)
 
 
-@register("experiment_times")
-def experiment_times(spark, sf_dir):
-    """The method and two baselines on one pattern: relevant updates, results and whether the limit held."""
+def timed_runs(spark, sf_dir) -> DataFrame:
+    """The method and two baselines on one pattern of each class: time, relevant updates, results, whether the limit held."""
+    def make():
+        g, u = stream(spark, sf_dir, "insert")
+        methods = (("PM", engine.match_delta), ("B1", baselines.tree_filter), ("B2", baselines.pair_filter))
+        return measures.as_metrics(spark, measures.compare(g, u, {k: FIXTURES[k] for k in ("qpath3", "qtri")}, dict(methods)))
+
+    return kept(spark, sf_dir, "timed-runs", make)
+
+
+register("experiment_times")(timed_runs)
+register("experiment_average_time")(lambda s, d: measures.average_query_time(timed_runs(s, d)))
+register("experiment_speedup")(lambda s, d: measures.speedup(timed_runs(s, d)))
+register("experiment_unsolved")(lambda s, d: measures.unsolved(timed_runs(s, d)))
+register("experiment_updates_processed")(lambda s, d: timed_runs(s, d).where("metric in ('updates_processed', 'relevant')"))
+
+
+@register("experiment_breakdown")
+def experiment_breakdown(spark, sf_dir):
+    """Seconds per relevant update: global index, local index, enumeration, first result."""
+    found = measures.breakdown(*stream(spark, sf_dir, "insert"), FIXTURES["qtri"])
+    return spark.createDataFrame([("qtri", "PM", k, None, v) for k, v in found.items()], measures.SCHEMA)
+
+
+@register("experiment_dual")
+def experiment_dual(spark, sf_dir):
+    """Time without dual matching over time with it, beside the ratio that orbits predict."""
     g, u = stream(spark, sf_dir, "insert")
-    q = FIXTURES["qpath3"]
-    rel = written(updates.relevant(u, q, g.vertices), "relevant")
-    runs = [measures.run_with_budget(spark, k, lambda part, f=f: f(g, part, q), "qpath3", u, rel, chunks=1) for k, f in (("PM", engine.match_delta), ("B1", baselines.tree_filter), ("B2", baselines.pair_filter))]
-    return measures.as_metrics(spark, runs)
+    rows = [(k, measures.dual_speedup(g, u, FIXTURES[k]), float(measures.expected_dual_speedup(FIXTURES[k], "arc"))) for k in ("qtri", "qsq")]
+    return spark.createDataFrame(rows, "query_id string, measured double, predicted double")
+
+
+SIZES = "select u, count(*) as n from ({}) t group by u"
+register("experiment_candidates", " union all ".join(f"select '{k}' as query_id, '{f}' as filter, u, n from ({x}) c" for k, f, x in [
+    (k, f, f"with {W1}, {ARCS}, {pair_cand_sql(FIXTURES[k])}, k as ({nlf_cand_sql(FIXTURES[k])}) " + SIZES.format({"label": "select * from c0", "nlf": "select * from k", "pair": "select * from c2"}[f]))
+    for k in ("qtri", "qsq", "qpath4") for f in ("label", "nlf", "pair")]))(lambda s, d: reduce(DataFrame.unionByName, [measures.candidate_sizes(workloads.load(s, d), FIXTURES[k]).select(F.lit(k).alias("query_id"), "filter", "u", "n") for k in ("qtri", "qsq", "qpath4")]))
+
+
+@register("extracted_patterns")
+def extracted_patterns(spark, sf_dir):
+    """Patterns of each size and class taken from the workload graph, with their symmetry."""
+    g = workloads.load(spark, sf_dir)
+    rows = []
+    for n in (4, 6, 8, 10, 12):
+        for kind in ("tree", "sparse", "dense"):
+            if kind == "dense" and n == 4:
+                continue
+            rows += [(n, kind, i, len(q.edges), len(automorphisms(q)), len(orbits(q, "edge"))) for i, q in enumerate(workloads.extract(g, n, kind, 2))]
+    return spark.createDataFrame(rows, "n int, kind string, nth int, edges int, automorphisms long, edge_orbits long")
