@@ -234,6 +234,8 @@ for name, q in FIXTURES.items():
 register("batch_symmetry_tri", f"with {W1}, {ARCS} {FIXTURES['qtri'].to_sql('a', where='e0.v < e0.x and e0.x < e1.x')}")(lambda s, d: engine.match_batch(workloads.load(s, d), FIXTURES["qtri"], symmetry="break"))
 register("batch_count_tail", f"with {W1}, {ARCS} select count(*) as n from ({TAIL.to_sql('a')}) t")(lambda s, d: engine.match_batch(workloads.load(s, d), TAIL, count_only=True))
 register("batch_sql_surface", f"with {W1}, {ARCS} {FIXTURES['qpath3'].to_sql('a')}")(lambda s, d: batch_by_sql(s, d, FIXTURES["qpath3"]))
+for graph, q in (("neighbours", NEAR), ("copies", COPIED)):
+    register(f"batch_{graph}", f"with {workloads.oracle_ctes(graph)}, {ARCS} {q.to_sql('a')}")(lambda s, d, graph=graph, q=q: engine.match_batch(workloads.load(s, d, graph), q))
 W2K = workloads.oracle_ctes("commerce_kinds")
 register("batch_qlocal", f"with {W2K}, {ARCS} {LOCAL.to_sql('a')}")(lambda s, d: engine.match_batch(workloads.load(s, d, "commerce_kinds"), LOCAL))
 
@@ -270,7 +272,7 @@ register("delta_qtail_task", delta_sql(W1, INSERT, TAIL))(lambda s, d: delta_of(
 register("delta_qtail_auto", delta_sql(W1, INSERT, TAIL))(lambda s, d: delta_of(s, d, TAIL, "insert", strategy="auto"))
 register("delta_qtail_edge_orbits", delta_sql(W1, INSERT, TAIL))(lambda s, d: delta_of(s, d, TAIL, "insert", granularity="edge"))
 register("delta_qlocal_insert", delta_sql(W2K, INSERT, LOCAL))(lambda s, d: delta_of(s, d, LOCAL, "insert", "commerce_kinds"))
-for name, graph, q in (("flagged", "commerce44", FLAGGED), ("basket", "commerce30", BASKET), ("neighbours", "neighbours", NEAR), ("copies", "copies", COPIED), ("turns", "turns", TURNS)):
+for name, graph, q in (("flagged", "commerce44", FLAGGED), ("basket", "commerce30", BASKET), ("neighbours", "neighbours", NEAR), ("turns", "turns", TURNS)):
     register(f"delta_{name}_insert", delta_sql(workloads.oracle_ctes(graph), INSERT, q))(lambda s, d, graph=graph, q=q: delta_of(s, d, q, "insert", graph))
 CONTACTS = workloads.oracle_ctes("contacts")
 ARRIVED = f"""r as (select row_number() over (order by ts, event_id) as seq, src, dst, elabel from ({workloads.CONTACTS.format(**workloads.WORDS['duckdb'], GAP=60 * workloads.MINUTE)}) f where nth = 1),

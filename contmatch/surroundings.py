@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
@@ -325,3 +326,151 @@ def _(s, d):
     m = Matcher(s, g, q, f"{to}/state")
     m.start(f"{to}/log/b=*").awaitTermination()
     return m.deltas().select("sign", "u0", "u1", "u2")
+
+
+@op("bucketed_sink", f"{G} select v, count(*) as n from a group by v")
+def _(s, d):
+    """Arcs in a table bucketed and sorted by v: the aggregation over v has no exchange."""
+    name = "contmatch_arcs_" + shared_dir(s).rsplit("-", 1)[1]
+    graph(s, d).arcs().select("v", "x").write.bucketBy(8, "v").sortBy("v").option("path", shared_dir(s)).saveAsTable(name)
+    return s.table(name).groupBy("v").agg(F.count("*").alias("n"))
+
+
+@op("join_cross_by_key", f"{G}, p as (select v, x from a where xlabel = 0), q as (select v, x from a where xlabel = 1) select p.v, p.x as a, q.x as b from p join q on q.v = p.v")
+def _(s, d):
+    """The product of two unconnected parts of a pattern, within each key."""
+    a = graph(s, d).arcs()
+    return a.where("xlabel = 0").select("v", F.col("x").alias("a")).join(a.where("xlabel = 1").select("v", F.col("x").alias("b")), "v")
+
+
+@op("win_first_value", "select event_id, first_value(event_type) over w as first_type, nth_value(event_type, 2) over w as second_type, last_value(event_type) over w as last_type from events window w as (partition by user_id order by ts, event_id rows between unbounded preceding and unbounded following)")
+def _(s, d):
+    w = W.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(W.unboundedPreceding, W.unboundedFollowing)
+    return table(s, d, "events").select("event_id", F.first("event_type").over(w).alias("first_type"), F.nth_value("event_type", 2).over(w).alias("second_type"), F.last("event_type").over(w).alias("last_type"))
+
+
+@op("agg_partial_final", f"{G} select vlabel, elabel, xlabel, count(*) as n, count(distinct v) as vs from a group by vlabel, elabel, xlabel")
+def _(s, d):
+    return graph(s, d).arcs().groupBy("vlabel", "elabel", "xlabel").agg(F.count("*").alias("n"), F.countDistinct("v").alias("vs"))
+
+
+op("set_except_distinct", f"{DEG} {EVEN} except {LOW}")(lambda s, d: _deg(s, d).where("d % 2 = 0").select("v").subtract(_deg(s, d).where("d < 8").select("v")))
+
+
+@op("fn_array_higher_order", f"{G}, l as (select v, list_sort(list(x)) as xs from a group by v) select v, len(list_filter(xs, lambda x: x % 2 = 0)) as evens, list_sum(xs)::bigint as total, len(xs) > 3 as hub from l")
+def _(s, d):
+    near = graph(s, d).arcs().groupBy("v").agg(F.sort_array(F.collect_list("x")).alias("xs"))
+    return near.select("v", F.size(F.filter("xs", lambda x: x % 2 == 0)).cast("long").alias("evens"), F.aggregate("xs", F.lit(0).cast("long"), lambda a, x: a + x).alias("total"), (F.size("xs") > 3).alias("hub"))
+
+
+@op("reach_recursive", f"{G}, r as (select x, row_number() over (order by x) as k from (select distinct x from a) t), h(v, depth) as (select min(v), 0 from v) select v, min(depth)::int as depth from (select v, 0 as depth from h union select a.x, 1 from a where a.v in (select v from h) union select b.x, 2 from a join a b on b.v = a.x where a.v in (select v from h)) t group by v")
+def _(s, d):
+    """Hops from one vertex, the nearest two levels, by a recursive table expression."""
+    g = graph(s, d)
+    both_ways(g.edges).select("v", "x").createOrReplaceTempView("graph_hops")
+    g.vertices.createOrReplaceTempView("graph_vertices")
+    return s.sql("with recursive h(v, depth) as (select min(v), 0 from graph_vertices union all select x, depth + 1 from h join graph_hops using (v) where depth < 2) select v, min(depth) as depth from h group by v")
+
+
+@op("sliding", "select hour, count(*) as n from (select date_trunc('hour', ts) as hour from events union all select date_trunc('hour', ts) - interval 1 hour from events) t group by hour")
+def _(s, d):
+    return table(s, d, "events").groupBy(F.window("ts", "2 hours", "1 hour")["start"].alias("hour")).agg(F.count("*").alias("n"))
+
+
+@op("udf_arrow", f"with {W1} select src, dst from e where (src + dst) % 3 = 0")
+def _(s, d):
+    """An Arrow batch map: record batches in, record batches out."""
+    def keep(batches):
+        import pyarrow as pa
+        import pyarrow.compute as pc
+
+        for b in batches:
+            total = pc.add(b.column("src"), b.column("dst"))
+            rest = pc.subtract(total, pc.multiply(pc.divide(total, 3), 3))
+            yield pa.RecordBatch.from_arrays([b.column("src"), b.column("dst")], ["src", "dst"]).filter(pc.equal(rest, 0))
+
+    return graph(s, d).edges.mapInArrow(keep, "src long, dst long")
+
+
+@op("udf_grouped", f"{G} select vlabel, count(*) as n, max(x) as top from a group by vlabel")
+def _(s, d):
+    """A grouped map over groups salted to a bounded size, then a final fold."""
+    def fold(pdf):
+        return pdf.groupby("vlabel").agg(n=("x", "size"), top=("x", "max")).reset_index()
+
+    a = graph(s, d).arcs().select("vlabel", "x", F.pmod(F.xxhash64("v", "x"), F.lit(16)).alias("salt"))
+    parts = a.groupBy("vlabel", "salt").applyInPandas(fold, "vlabel int, n long, top long")
+    return parts.groupBy("vlabel").agg(F.sum("n").alias("n"), F.max("top").alias("top"))
+
+
+@op("udaf_pandas", f"{DEG} select vlabel, max(d)::bigint as peak from h group by vlabel")
+def _(s, d):
+    """A grouped aggregate in pandas over counts of each degree, which are few."""
+    @F.pandas_udf("long")
+    def peak(x: pd.Series) -> int:
+        return int(x.max())
+
+    return _deg(s, d).select("vlabel", "d").distinct().groupBy("vlabel").agg(peak("d").alias("peak"))
+
+
+def _streamed(s, d, make, mode="append", batches=2):
+    """Rows of a streaming query over the events, written as files in batches, read once to the end."""
+    to = shared_dir(s)
+    rows = table(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    top = rows.agg(F.max("event_id").alias("m")).first().m or 0
+    for i in range(batches):  # event ids rise with time
+        lo, hi = i * (top + 1) // batches, (i + 1) * (top + 1) // batches
+        rows.where(f"event_id >= {lo} and event_id < {hi}").coalesce(1).write.parquet(f"{to}/in/b={i}")
+    source = s.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(f"{to}/in/b=*")
+    out = make(source)
+    sink = out.writeStream.format("parquet").option("path", f"{to}/out").option("checkpointLocation", f"{to}/ck").outputMode(mode).trigger(availableNow=True).start()
+    sink.awaitTermination()
+    return s.read.schema(out.schema).parquet(f"{to}/out")
+
+
+CLOSED = "(select max(ts) from events) - interval 10 minute"
+
+
+@op("stream_tumbling", f"select hour, n from (select date_trunc('hour', ts) as hour, count(*) as n from events group by 1) t where hour + interval 1 hour <= {CLOSED}")
+def _(s, d):
+    """Windows that the watermark has closed."""
+    def make(e):
+        return e.withWatermark("ts", "10 minutes").groupBy(F.window("ts", "1 hour")).agg(F.count("*").alias("n")).select(F.col("window.start").alias("hour"), "n")
+
+    return _streamed(s, d, make)
+
+
+@op("stream_dedup", "select distinct event_id from events")
+def _(s, d):
+    """Every event comes twice; copies within the watermark go."""
+    def make(e):
+        twice = e.select("event_id", "ts", F.explode(F.array(F.lit(1), F.lit(2))).alias("nth"))
+        return twice.withWatermark("ts", "10 minutes").dropDuplicatesWithinWatermark(["event_id"]).select("event_id")
+
+    return _streamed(s, d, make)
+
+
+@op("stream_interval_join", "select a.event_id as a, b.event_id as b from events a join events b on a.user_id = b.user_id and a.event_type = 'click' and b.event_type = 'purchase' and b.ts >= a.ts and b.ts <= a.ts + interval 60 minute")
+def _(s, d):
+    """Clicks and the purchases of the same user within an hour, both streams with watermarks."""
+    def make(e):
+        a = e.where("event_type = 'click'").select(F.col("event_id").alias("a"), F.col("user_id").alias("ua"), F.col("ts").alias("ta")).withWatermark("ta", "10 minutes")
+        b = e.where("event_type = 'purchase'").select(F.col("event_id").alias("b"), F.col("user_id").alias("ub"), F.col("ts").alias("tb")).withWatermark("tb", "10 minutes")
+        return a.join(b, F.expr("ua = ub and tb >= ta and tb <= ta + interval 60 minutes")).select("a", "b")
+
+    return _streamed(s, d, make)
+
+
+@op("stream_stateful", "select user_id, count(*) as n from events group by user_id")
+def _(s, d):
+    """Running counts by user kept in state; the last of each user."""
+    def count(key, pdfs, state):
+        n = state.get[0] if state.exists else 0
+        n += sum(len(p) for p in pdfs)
+        state.update((n,))
+        yield pd.DataFrame({"user_id": [key[0]], "n": [n]})
+
+    def make(e):
+        return e.select("user_id", "event_id").groupBy("user_id").applyInPandasWithState(count, "user_id long, n long", "n long", "append", "NoTimeout")
+
+    return _streamed(s, d, make).groupBy("user_id").agg(F.max("n").alias("n"))
