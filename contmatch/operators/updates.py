@@ -13,9 +13,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from contmatch.operators.graph import FOREVER, PropertyGraph, labelled
+from contmatch.operators.graph import FOREVER, PropertyGraph, both_ways, labelled
 from contmatch.plans.query import QueryGraph
-from contmatch.storage import numbered, small
+from contmatch.storage import numbered, small, written
 
 #: One edge in ten, the same in every engine.
 SAMPLE = "((src * 31 + dst * 17) % 101) % 10 = 0"
@@ -70,6 +70,32 @@ def apply(g: PropertyGraph, u: DataFrame) -> PropertyGraph:
     return PropertyGraph(g.vertices, lifetimes(g, u).where(f"died = {FOREVER}").select("src", "dst", "elabel"))
 
 
+def net(edges: DataFrame, logs: DataFrame) -> DataFrame:
+    """edges after clean logs, by the last update of each edge: the edges meet a table of the logs' size only."""
+    last = logs.groupBy("src", "dst").agg(F.max_by(F.struct("op", "elabel"), "seq").alias("last")).select("src", "dst", "last.op", "last.elabel")
+    kept = edges.join(last.select("src", "dst"), ["src", "dst"], "left_anti").select("src", "dst", "elabel")
+    return kept.unionByName(last.where("op = '+'").select("src", "dst", "elabel"))
+
+
+def around(g: PropertyGraph, u: DataFrame, q: QueryGraph, most: int = 1_000_000) -> PropertyGraph:
+    """The edges that embeddings through an updated edge, and the neighbour counts of their vertices, can need.
+
+    From the ends of all updates the ball grows by as many hops as any pattern vertex is away from the nearer end of a
+    pattern edge. A ball of more than `most` vertices is given up: then the whole graph comes back.
+    """
+    ball = written(u.select(F.explode(F.array("src", "dst")).alias("v")).distinct(), "ball")
+    arcs = both_ways(g.edges).select("v", "x")
+    for _ in range(q.reach):
+        if ball.count() > most:
+            return g
+        ball = written(ball.union(arcs.join(ball, "v", "left_semi").select(F.col("x").alias("v"))).distinct(), "ball")
+    if ball.count() > most:
+        return g
+    one, two = ball.select(F.col("v").alias("src"), F.lit(1).alias("a")), ball.select(F.col("v").alias("dst"), F.lit(1).alias("b"))
+    edges = g.edges.join(one, "src", "left").join(two, "dst", "left").where("a is not null or b is not null").select("src", "dst", "elabel")
+    return PropertyGraph(g.vertices, edges)
+
+
 def oriented(u: DataFrame, vertices: DataFrame, both: bool = False) -> DataFrame:
     """(sid, seq, sign, a, b, alabel, blabel, elabel): updates from src to dst, or in both orientations."""
     one = F.struct((F.col("seq") * 2).alias("sid"), F.col("src").alias("v"), F.col("dst").alias("x"))

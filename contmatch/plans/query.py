@@ -61,6 +61,21 @@ class QueryGraph:
         """The pattern without a and b: each other vertex with its neighbours among the others. It may be disconnected."""
         return {u: tuple(w for w in self.adjacent[u] if w not in (a, b)) for u in range(self.n) if u not in (a, b)}
 
+    @property
+    def reach(self) -> int:
+        """Hops within which every vertex is found from the nearer end of any edge."""
+        most = 0
+        for a, b, _ in self.edges:
+            seen, level, hops = {a, b}, [a, b], 0
+            while len(seen) < self.n:
+                level = [w for x in level for w in self.neighbours(x) if w not in seen]
+                if not level:
+                    break
+                seen |= set(level)
+                hops += 1
+            most = max(most, hops)
+        return most
+
     def requirements(self, u: int) -> dict[tuple[int | None, int], int]:
         """How many neighbours u has by (edge label, vertex label)."""
         need: dict[tuple[int | None, int], int] = {}

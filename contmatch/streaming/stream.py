@@ -1,8 +1,9 @@
 """Matching over a stream of update files: each micro-batch is one batch of the set-at-a-time matcher.
 
-A batch is numbered by (ts, src, dst) behind all batches before it, matched against the graph as it stands, and its
-delta rows and the next graph version are written under the batch's number, so a batch that is run again overwrites its
-own output. Rows that are older than the watermark allows go to late/ and can be replayed.
+A batch is numbered by (ts, src, dst) behind all batches before it and matched against the part of the graph that its
+updates can reach. Its delta rows and its clean log are written under the batch's number, so a batch that is run again
+overwrites its own output. The graph is a stored version and the logs since then; a new version is stored once in
+`compact` batches, so that a batch costs no write of the whole graph. Rows that are older than the watermark allows go to late/ and can be replayed.
 """
 
 from __future__ import annotations
@@ -12,11 +13,12 @@ from pyspark.sql import functions as F
 
 from contmatch.operators.engine import match_delta
 from contmatch.operators.graph import PropertyGraph
-from contmatch.operators.updates import apply, clean
+from contmatch.operators.updates import around, clean, net
 from contmatch.plans.query import QueryGraph
-from contmatch.storage import numbered
+from contmatch.storage import numbered, written
 
 LOG = "op string, src long, dst long, elabel int, ts timestamp"
+UPDATES = "seq long, op string, src long, dst long, elabel int"
 #: Numbers of a batch begin at its number times this.
 STRIDE = 10**12
 
@@ -24,14 +26,17 @@ STRIDE = 10**12
 class Matcher:
     """State and sink of one registered pattern."""
 
-    def __init__(self, spark: SparkSession, g: PropertyGraph, q: QueryGraph, folder: str, lateness: str = "10 minutes") -> None:
-        self.spark, self.q, self.folder, self.lateness = spark, q, folder.rstrip("/"), lateness
+    def __init__(self, spark: SparkSession, g: PropertyGraph, q: QueryGraph, folder: str, lateness: str = "10 minutes", compact: int = 16) -> None:
+        self.spark, self.q, self.folder, self.lateness, self.compact = spark, q, folder.rstrip("/"), lateness, compact
         self.vertices = g.vertices
         g.edges.write.mode("overwrite").parquet(f"{self.folder}/graph/v=-1")
 
     def graph(self, batch: int) -> PropertyGraph:
         """The graph before a batch."""
-        return PropertyGraph(self.vertices, self.spark.read.parquet(f"{self.folder}/graph/v={batch - 1}"))
+        stored = batch // self.compact * self.compact - 1
+        edges = self.spark.read.schema("src long, dst long, elabel int").parquet(f"{self.folder}/graph/v={stored}")
+        logs = [f"{self.folder}/log/v={i}" for i in range(stored + 1, batch)]
+        return PropertyGraph(self.vertices, net(edges, self.spark.read.schema(UPDATES).parquet(*logs)) if logs else edges)
 
     def take(self, rows: DataFrame, batch: int) -> None:
         """foreachBatch: match a batch, then store its delta and the graph after it."""
@@ -46,8 +51,13 @@ class Matcher:
         top.write.mode("overwrite").parquet(f"{self.folder}/newest/v={batch}")
         u = numbered(rows, [F.col("ts"), F.col("src"), F.col("dst"), F.col("op")]).withColumn("seq", F.col("seq") + F.lit(batch) * F.lit(STRIDE)).select("seq", "op", "src", "dst", "elabel")
         g = self.graph(batch)
-        match_delta(g, u, self.q).write.mode("overwrite").parquet(f"{self.folder}/delta/v={batch}")
-        apply(g, clean(g, u)).edges.write.mode("overwrite").parquet(f"{self.folder}/graph/v={batch}")
+        u = written(u, "updates")
+        near = around(g, u, self.q).stored()
+        clean(near, u).select("seq", "op", "src", "dst", "elabel").write.mode("overwrite").parquet(f"{self.folder}/log/v={batch}")
+        match_delta(near, u, self.q).write.mode("overwrite").parquet(f"{self.folder}/delta/v={batch}")
+        if (batch + 1) % self.compact == 0:
+            log = self.spark.read.schema(UPDATES).parquet(f"{self.folder}/log/v={batch}")
+            net(g.edges, log).write.mode("overwrite").parquet(f"{self.folder}/graph/v={batch}")
 
     def start(self, source: str, files: int = 1):
         """A streaming query over Parquet files of the log, all that is there now."""
