@@ -15,6 +15,7 @@ component of null ids only has a null name); other columns are ignored; an empty
 from __future__ import annotations
 
 import math
+from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
@@ -181,13 +182,13 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
 def classes(docs: DataFrame, width: int = 3, k: int = 2) -> DataFrame:
     """doc_id, fp and component_id (the smallest doc_id that links reach) for each row."""
     marked = written(fingerprints(docs, width), "fingerprints")
-    return marked.join(_named(marked, k).drop("root"), "fp").select("doc_id", "fp", "component_id")
+    return marked.join(_named(marked, lambda least: links(least.select("fp"), k)).drop("root"), "fp").select("doc_id", "fp", "component_id")
 
 
-def _named(marked: DataFrame, k: int) -> DataFrame:
-    """(fp, root, component_id) for each distinct fingerprint of marked."""
+def _named(marked: DataFrame, find: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """(fp, root, component_id) for each distinct fingerprint of marked; find: the links of (fp, least)."""
     least = written(marked.groupBy("fp").agg(F.min("doc_id").alias("least")), "distinct")
-    roots = components(links(least.select("fp"), k))
+    roots = components(find(least))
     joined = least.join(roots, least.fp == roots.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     # A fingerprint with no link, and a root, name themselves: only linked ones meet in a group.
     linked = roots.select(F.col("node").alias("fp"), "root").unionByName(roots.select(F.col("root").alias("fp"), "root").distinct())
@@ -203,24 +204,28 @@ def near_dedup(docs: DataFrame, width: int = 3, k: int = 2) -> DataFrame:
     component has no id, one for each such component.
     """
     marked = written(fingerprints(docs, width), "fingerprints")
-    named = _named(marked, k)
+    return _kept(docs, marked, _named(marked, lambda least: links(least.select("fp"), k)), lambda text: fingerprint(text, width))
+
+
+def _kept(docs: DataFrame, marked: DataFrame, named: DataFrame, mark: Callable[[bytes], int]) -> DataFrame:
+    """The rows of docs that near_dedup keeps; mark: the fingerprint of a text as marked has it."""
     tag, root, name, kept = fresh(docs, "fp", "root", "name", "kept")
     stay = marked.join(named, "fp").where("doc_id = component_id").select(F.col("doc_id").alias(kept)).distinct()
     whole = docs.join(stay, docs.doc_id == stay[kept], "left_semi").dropDuplicates(["doc_id", "text"])
     nameless = docs.where("doc_id is null")
     if nameless.isEmpty():
         return whole
-    tagged = _with_fingerprint(nameless, width, tag).join(named.withColumnsRenamed({"fp": tag, "root": root, "component_id": name}), tag)
+    tagged = _with_fingerprint(nameless, mark, tag).join(named.withColumnsRenamed({"fp": tag, "root": root, "component_id": name}), tag)
     return whole.unionByName(tagged.where(F.col(name).isNull()).dropDuplicates([root]).select(docs.columns))
 
 
-def _with_fingerprint(docs: DataFrame, width: int, name: str) -> DataFrame:
+def _with_fingerprint(docs: DataFrame, mark: Callable[[bytes], int], name: str) -> DataFrame:
     """docs with their fingerprints in a further column."""
     schema = T.StructType([*docs.schema.fields, T.StructField(name, T.LongType())])
 
     def run(batches):
         for b in batches:
-            fp = np.array([fingerprint(t, width) for t in texts(b)], dtype=np.uint64).view(np.int64)
+            fp = np.array([mark(t) & (2**64 - 1) for t in texts(b)], dtype=np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(fp)], [*b.schema.names, name])
 
     return docs.mapInArrow(run, schema)
