@@ -31,6 +31,8 @@ ALPHA, BETA, L1, L2 = 0.1, 1.0, 1e-5, 1e-4
 #: What the n-gram part of a text is scaled to, beside its buckets of value 1.
 SCALE = 6.0
 THRESHOLD = 0.3
+#: Longer words are hashed anew each time, so that the table stays small.
+KEPT_BYTES = 256
 _A, _B, _C = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(64 - BITS)
 _kinds = [(re.compile(p), s) for p, s in ((rb"[a-z\x80-\xff]+", b"a"), (rb"[A-Z]+", b"A"), (rb"[0-9]+", b"0"))]
 
@@ -38,7 +40,7 @@ _kinds = [(re.compile(p), s) for p, s in ((rb"[a-z\x80-\xff]+", b"a"), (rb"[A-Z]
 def shape(word: bytes) -> bytes:
     for pattern, sign in _kinds:
         word = pattern.sub(sign, word)
-    return word[:8]
+    return word
 
 
 class Features:
@@ -50,9 +52,11 @@ class Features:
     def _hash(self, word: bytes) -> tuple[int, int]:
         from xxhash import xxh64_intdigest
 
-        if len(self.kept) > self.most:
-            self.kept.clear()
-        got = self.kept[word] = (xxh64_intdigest(word[:256], 1), xxh64_intdigest(shape(word[:256]), 2))
+        got = (xxh64_intdigest(word, 1), xxh64_intdigest(shape(word), 2))
+        if len(word) <= KEPT_BYTES:
+            if len(self.kept) > self.most:
+                self.kept.clear()
+            self.kept[word] = got
         return got
 
     def of(self, text: bytes) -> tuple[np.ndarray, np.ndarray]:
