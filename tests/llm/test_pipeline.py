@@ -7,7 +7,8 @@ import pytest
 
 from contmatch.llm import mixing, pieces, quality
 from tests.llm.test_pieces_mixing import reshared
-from tests.llm.test_simhash_lines import brute_components, brute_lines
+from tests.llm.test_likeness import brute_kept
+from tests.llm.test_simhash_lines import brute_lines
 
 SF = "/root/testdata/sf0.001"
 
@@ -16,7 +17,7 @@ def brute(rows, library):
     """Lines, copies, mix and pieces of accepted (doc_id, text, source) rows."""
     source = {d: s for d, _, s in rows}
     lines = [(int(d), t) for d, t in brute_lines([(d, t) for d, t, _ in rows])]
-    kept = [int(d) for d, _, c in brute_components(lines) if d == c]
+    kept = brute_kept(lines)[0]
     text = dict(lines)
     sizes, size = defaultdict(int), {}
     for d in kept:
