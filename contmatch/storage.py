@@ -13,26 +13,44 @@ from pyspark.sql import Window as W
 _own: list[tuple[SparkSession, str]] = []
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """A new folder under spark.checkpoint.dir, or under a temporary one where that is unset."""
-    top = spark.conf.get("spark.checkpoint.dir", None)
+def scratch_top(spark: SparkSession) -> str:
+    """spark.checkpoint.dir, or where that is unset and all tasks run on this machine, a temporary folder."""
+    top = spark.conf.get("spark.checkpoint.dir", None) or getattr(spark, "_contmatch_scratch", None)
     if not top:
-        top = getattr(spark, "_contmatch_scratch", None)
-        if not top:
-            top = spark._contmatch_scratch = tempfile.mkdtemp(prefix="contmatch-")
-    path = f"{top.rstrip('/')}/contmatch-{uuid.uuid4().hex}"
+        if not spark.sparkContext.master.startswith("local") or spark.sparkContext.master.startswith("local-cluster"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        top = spark._contmatch_scratch = tempfile.mkdtemp(prefix="contmatch-")
+    return top.rstrip("/")
+
+
+def shared_dir(spark: SparkSession) -> str:
+    """A new scratch folder that the driver and all executors share; it goes at the end of the process."""
+    path = f"{scratch_top(spark)}/contmatch-{uuid.uuid4().hex}"
     _own.append((spark, path))
     return path
 
 
-@atexit.register
-def _sweep() -> None:
-    for spark, path in _own:
-        try:
-            p = spark._jvm.org.apache.hadoop.fs.Path(path)
-            p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
-        except Exception:  # noqa: BLE001  the session is gone already
-            return
+def _delete(spark: SparkSession, path: str) -> None:
+    try:
+        p = spark._jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+    except Exception:  # noqa: BLE001  the session is gone already: the folder stays for its owner to clear
+        pass
+
+
+def mark() -> int:
+    """What sweep() takes to free the scratch folders made from now on."""
+    return len(_own)
+
+
+def sweep(since: int = 0) -> None:
+    """Delete the scratch folders made since a mark; no plan may read them any more."""
+    for spark, path in _own[since:]:
+        _delete(spark, path)
+    del _own[since:]
+
+
+atexit.register(sweep)
 
 
 def written(df: DataFrame, tag: str = "part") -> DataFrame:
@@ -42,13 +60,18 @@ def written(df: DataFrame, tag: str = "part") -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def ranges(df: DataFrame, rows: int = 1 << 20) -> int:
+    """Ranges to sort df by: the session's number of shuffle partitions, or more where each would hold over `rows` rows."""
+    return max(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-df.count() // rows))
+
+
 def numbered(df: DataFrame, order: list, name: str = "seq") -> DataFrame:
     """df with 1, 2, ... in order: sorted by ranges, numbered inside each, shifted by the sizes of those before.
 
     Only one row for each range meets in one task. The order must be total over distinct rows.
     """
-    n = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    ranged = df.repartitionByRange(n, *order).withColumn("__part", F.spark_partition_id())
+    df = written(df, "rows")
+    ranged = df.repartitionByRange(ranges(df), *order).withColumn("__part", F.spark_partition_id())
     ranged = written(ranged, "ranges")
     sizes = ranged.groupBy("__part").agg(F.count("*").alias("__n"))
     before = sizes.select("__part", (F.sum("__n").over(W.orderBy("__part")) - F.col("__n")).alias("__before"))
