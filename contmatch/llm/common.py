@@ -1,16 +1,17 @@
-"""What the text operators share: scratch tables in the cluster's shared folder, Arrow maps, fixed patterns."""
+"""What the text operators share: the library's scratch tables, Arrow maps, fixed patterns."""
 
 from __future__ import annotations
 
-import atexit
-import tempfile
-import uuid
 from collections.abc import Callable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from contmatch.storage import ranges, shared_dir, written
+
+__all__ = ["ranges", "shared_dir", "written"]
+
 #: The ASCII white space that separates words, and the letters that lower-casing touches.
 SPACES = " \t\n\x0b\x0c\r"
 UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
@@ -18,39 +19,6 @@ LOWER = "abcdefghijklmnopqrstuvwxyz"
 #: The same words as a Java pattern.
 WORD = r"[^\x20\x09-\x0D]+"
 
-_own: list[tuple[SparkSession, str]] = []
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """A new folder that driver and executors share: under spark.checkpoint.dir, or a temporary one where that is unset."""
-    top = spark.conf.get("spark.checkpoint.dir", None)
-    if not top:
-        top = getattr(spark, "_contmatch_scratch", None)
-        if not top:
-            top = spark._contmatch_scratch = tempfile.mkdtemp(prefix="contmatch-")
-    path = f"{top.rstrip('/')}/contmatch-{uuid.uuid4().hex}"
-    _own.append((spark, path))
-    return path
-
-
-@atexit.register
-def _sweep() -> None:
-    for spark, path in _own:
-        try:
-            jvm, conf = spark._jvm, spark._jsc.hadoopConfiguration()
-            p = jvm.org.apache.hadoop.fs.Path(path)
-            p.getFileSystem(conf).delete(p, True)
-        except Exception:  # noqa: BLE001  the session is gone already
-            return
-
-
-def written(df: DataFrame, tag: str = "part") -> DataFrame:
-    """df written as Parquet to the shared folder and read again: cuts the lineage and survives lost executors."""
-    path = f"{shared_dir(df.sparkSession)}/{tag}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
 def arrow_map(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.RecordBatch | None]], schema: str) -> DataFrame:
     """Map Arrow batches through make()(batch); make runs once in each task."""
 

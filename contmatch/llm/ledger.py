@@ -12,10 +12,12 @@ other columns are ignored; an empty table gives an empty ledger.
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from contmatch.llm.common import documents, let
+from contmatch.llm.common import documents, let, written
 
 #: name: failure as SQL over the measurements. A rule's bit is its place here; new rules go to the end.
 RULES = {
@@ -99,13 +101,24 @@ def ablation(book: DataFrame, version: int = max(POLICIES)) -> DataFrame:
     return flat.groupBy("rule").agg(F.sum(fails).alias("failed"), F.sum(sole).alias("alone"))
 
 
+def stored(spark, sf_dir: str) -> DataFrame:
+    """The ledger of documents as a table: texts are read once, whatever is asked of it afterwards."""
+    return written(ledger(documents(spark, sf_dir)), "ledger")
+
+
 def op2_rule_ledger(spark, sf_dir: str) -> DataFrame:
     base = F.col("failed").bitwiseAND(F.lit(mask(*POLICIES[1]))) != 0
-    return ledger(documents(spark, sf_dir)).select(
+    return stored(spark, sf_dir).select(
         "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", base.alias("base_failed"), verdict().alias("kept"), "failed",
     )
 
 
+def ledger_ablation(spark, sf_dir: str) -> DataFrame:
+    """By policy version and rule: rows that fail the rule, and rows that it alone rejects; one pass over the masks each."""
+    book = stored(spark, sf_dir)
+    return reduce(DataFrame.unionByName, [ablation(book, v).select(F.lit(v).alias("version"), "rule", "failed", "alone") for v in POLICIES])
+
+
 ORACLE = r"""
 with d as (select row_number() over () as r, doc_id, coalesce(text, '') as text from documents),
 w as (select r, unnest(ws) as word, generate_subscripts(ws, 1) as i from (select r, regexp_extract_all(text, '[^\x20\x09-\x0D]+') as ws from d)),
@@ -125,3 +138,10 @@ f as (select *, ((n_words < 50)::int + 2 * (100 * n_repeat_words > 50 * n_words)
              + 32 * (word_chars < 2 * n_words)::int + 64 * (100 * n_upper > 60 * word_chars)::int)::bigint as failed from m)
 select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, failed & 3 <> 0 as base_failed, failed = 0 as kept, failed from f
 """
+
+#: The same ablations from the rules themselves, without masks.
+ABLATION_ORACLE = ORACLE[: ORACLE.rindex("select doc_id, n_words")] + " union all ".join(
+    f"select {v} as version, '{rule}' as rule, count_if(failed // {mask(rule)} % 2 = 1)::bigint as failed, "
+    f"count_if(failed // {mask(rule)} % 2 = 1 and {' and '.join(f'failed // {mask(r)} % 2 = 0' for r in rules if r != rule)})::bigint as alone from f"
+    for v, rules in POLICIES.items() for rule in rules
+)

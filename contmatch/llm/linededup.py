@@ -7,8 +7,11 @@ cuckoo filters, one for each shard of the key space: a document's keys that no f
 Filters may err to one side only, and what passes them is joined with the exact table, so decisions are exact. Filters
 travel to the tasks only while they are under a checked size; beyond it every key goes to the join.
 
-LineStore keeps the tables on disk by version, takes batches in (insert) and documents out (delete), and says what an
-insertion or deletion changed: a key unknown to the filters is new and is not looked up.
+LineStore keeps postings, reference rows and filters on disk as one small table for each change, so that a change
+writes what it touched and no more. Documents go in (insert): a key unknown to the filters is new and is not looked up;
+new keys are put into their shards' filters in place. Documents go out (delete): counts fall, keepers move, keys without
+postings leave their filter, and cleaning gives lines back. One change in COMPACT writes the tables anew. Shards double
+as keys grow, so that a shard's filter stays small enough for a task. op9 is an insertion into an empty store.
 
 Defined results: null and empty texts are one empty line; each row is a document; rows with equal ids count apart but
 lose lines alike (a row whose id is the largest keeps its lines); a null id is smaller than any other; other columns
@@ -23,11 +26,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from contmatch.llm.common import documents, fresh, texts, written
+from contmatch.llm.common import documents, fresh, shared_dir, texts, written
 
 #: Filters are sent to the tasks up to this many bytes in all.
 FILTER_BYTES = 64 << 20
 SHARDS = 64
+#: Keys that a shard is meant to hold, and changes between two compactions.
+SHARD_KEYS, COMPACT = 1 << 20, 16
+#: Keys in the most documents, whose keepers are sent to the tasks: a fixed bound. Others meet theirs in a join.
+HOT = 1 << 16
 
 
 def line_key(line: bytes) -> bytes:
@@ -136,7 +143,7 @@ class ShardedFilter:
         out = np.zeros(len(keys), bool)
         if keys:
             items = CuckooFilter.items(keys)
-            shard = (items[:, 1] & np.uint64(0xFFFF)) % np.uint64(self.shards)
+            shard = (items[:, 1] & np.uint64(0xFFFFFF)) % np.uint64(self.shards)
             for s in np.unique(shard):
                 if (f := self.filters.get(int(s))) is not None:
                     at = np.flatnonzero(shard == s)
@@ -144,6 +151,12 @@ class ShardedFilter:
         return out
 
 
+def shard_of(shards: int):
+    """A key's shard: little-endian bytes 9 to 11 are the lowest bits of the second half."""
+    low = F.concat(*(F.substring("key", i, 1) for i in (11, 10, 9)))
+    return (F.conv(F.hex(low), 16, 10).cast("int") % shards).alias("shard")
+
+
 def filter_blobs(keys: DataFrame, shards: int = SHARDS) -> DataFrame:
     """(shard, filter) built from distinct keys; each shard in a task of its own."""
 
@@ -151,9 +164,7 @@ def filter_blobs(keys: DataFrame, shards: int = SHARDS) -> DataFrame:
         got = tables.column("key").to_pylist()
         return pa.table({"shard": pa.array([tables.column("shard")[0].as_py()], pa.int32()), "filter": pa.array([CuckooFilter.of(got).dump()], pa.binary())})
 
-    # Little-endian bytes 9 and 10 are the lowest bits of the second half.
-    low = F.conv(F.hex(F.concat(F.substring("key", 10, 1), F.substring("key", 9, 1))), 16, 10).cast("int")
-    return keys.select("key", (low % shards).alias("shard")).groupBy("shard").applyInArrow(run, "shard int, filter binary")
+    return keys.select("key", shard_of(shards)).groupBy("shard").applyInArrow(run, "shard int, filter binary")
 
 
 def postings(docs: DataFrame, min_chars: int = 20, known: dict[int, bytes] | None = None, shards: int = SHARDS) -> DataFrame:
@@ -185,26 +196,23 @@ def reference_table(posted: DataFrame) -> DataFrame:
     return posted.groupBy("key").agg(F.count("*").alias("n_docs"), F.max("doc_id").alias("keeper"))
 
 
-def repeated(posted: DataFrame, min_docs: int = 3) -> DataFrame:
-    return reference_table(posted).where(F.col("n_docs") >= min_docs)
-
-
-def small_filters(refs: DataFrame) -> dict[int, bytes] | None:
+def small_filters(refs: DataFrame, shards: int = SHARDS) -> dict[int, bytes] | None:
     """The filters over the keys of refs, or None where they would be larger than FILTER_BYTES."""
     if refs.count() * 2 / 0.4 > FILTER_BYTES:
         return None
-    return {r.shard: bytes(r["filter"]) for r in filter_blobs(refs.select("key")).collect()}
-
-
-def decisions(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> DataFrame:
-    """(doc_id, keys): the keys whose lines each document loses; documents that lose none have no row."""
-    refs = written(repeated(postings(docs, min_chars), min_docs), "refs")
-    return decided(docs, refs, small_filters(refs), min_chars)
+    return {r.shard: bytes(r["filter"]) for r in filter_blobs(refs.select("key"), shards).collect()}
 
 
 def decided(docs: DataFrame, refs: DataFrame, sieve: dict[int, bytes] | None, min_chars: int) -> DataFrame:
+    """(doc_id, keys): the keys whose lines each document loses; documents that lose none have no row."""
     asked = postings(docs, min_chars, sieve)
-    lost = asked.join(refs, "key").where("not (doc_id <=> keeper)")
+    hot = refs.orderBy(F.desc("n_docs"), "key").limit(HOT).select("key", F.lit(True).alias("hot"), F.col("keeper").alias("theirs"))
+    met = asked.join(F.broadcast(hot), "key", "left")  # at most HOT rows
+    # A key that is in many documents is settled already: a key of its document's own spreads it over the join's tasks.
+    at = F.when(F.col("hot"), F.unhex(F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))))).otherwise(F.col("key"))
+    rest = refs.select(F.col("key").alias("own"), "keeper")
+    met = met.withColumn("at", at).join(rest, F.col("at") == F.col("own"), "left").where("hot or own is not null")
+    lost = met.where(~F.col("doc_id").eqNullSafe(F.when(F.col("hot"), F.col("theirs")).otherwise(F.col("keeper"))))
     return lost.groupBy("doc_id").agg(F.collect_set("key").alias("keys"))
 
 
@@ -241,70 +249,203 @@ def without_lines(docs: DataFrame, lost: DataFrame, min_chars: int = 20) -> Data
 
 def dedup_lines(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> DataFrame:
     """docs with the repeated lines taken out of their texts."""
-    return without_lines(docs, decisions(docs, min_chars, min_docs), min_chars)
+    return filled(docs, min_chars, min_docs).clean(docs)
 
 
-class LineStore:
-    """Postings, reference counts and filters under a folder, by version; every change writes the next version."""
+def filled(docs: DataFrame, min_chars: int = 20, min_docs: int = 3) -> LineStore:
+    """A scratch store that holds docs."""
+    store = LineStore(docs.sparkSession, shared_dir(docs.sparkSession), min_chars, min_docs)
+    store.insert(docs)
+    return store
+
 
-    def __init__(self, spark: SparkSession, path: str, min_chars: int = 20, min_docs: int = 3) -> None:
-        self.spark, self.path, self.min_chars, self.min_docs, self.version = spark, path, min_chars, min_docs, 0
-        self._save(spark.createDataFrame([], "key binary, doc_id long"), spark.createDataFrame([], "key binary, n_docs long, keeper long"))
+class LineStore:
+    """Postings, reference counts and filters under a folder, a table of each for every change (b=0, 1, ...).
+
+    A change is made when its row in state is written, last; what a change that failed has left is written over. A
+    reference row is the state of its key since its change, a filter that of its shard; gone holds deleted documents.
+    """
+
+    SCHEMAS = {
+        "postings": "key binary, doc_id long", "gone": "doc_id long", "refs": "key binary, n_docs long, keeper long",
+        "filters": "shard int, filter binary", "state": "change int, base int, shards int, deletes int",
+    }
+
+    def __init__(self, spark: SparkSession, path: str, min_chars: int = 20, min_docs: int = 3, shards: int = SHARDS) -> None:
+        """A store at path: the one that is there, or a new one."""
+        self.spark, self.path, self.min_chars, self.min_docs = spark, path.rstrip("/"), min_chars, min_docs
+        at = spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/state")
+        if at.getFileSystem(spark._jsc.hadoopConfiguration()).exists(at):
+            row = self._files("state").orderBy(F.desc("change")).first()
+            self.change, self.base, self.shards, self.deletes = row.change, row.base, row.shards, row.deletes
+        else:
+            self.change, self.base, self.shards, self.deletes = -1, 0, shards, 0
+            self._commit()
+
+    def _files(self, name: str) -> DataFrame:
+        return self.spark.read.schema(f"{self.SCHEMAS[name]}, b int").parquet(f"{self.path}/{name}")
+
+    def _table(self, name: str) -> DataFrame:
+        """The rows of the changes since the last compaction, b is the change."""
+        return self._files(name).where(F.col("b").between(self.base, self.change))
+
+    def _put(self, name: str, rows: DataFrame) -> DataFrame:
+        """Write a table of the change that is being made."""
+        path = f"{self.path}/{name}/b={self.change + 1}"
+        rows.write.mode("overwrite").parquet(path)
+        return self.spark.read.schema(self.SCHEMAS[name]).parquet(path)
+
+    def _commit(self, base: int | None = None, shards: int | None = None, **tables: DataFrame) -> None:
+        for name in ("postings", "gone", "refs", "filters"):
+            if name not in tables:
+                self._put(name, self.spark.createDataFrame([], self.SCHEMAS[name]))
+        now = (self.change + 1, self.base if base is None else base, shards or self.shards, self.deletes)
+        self._put("state", self.spark.createDataFrame([now], self.SCHEMAS["state"]))
+        self.change, self.base, self.shards, _ = now
+
+    def refs(self) -> DataFrame:
+        """(key, n_docs, keeper): the latest state of each key that a document has."""
+        rows = self._table("refs")
+        if self.base < self.change:
+            rows = rows.groupBy("key").agg(F.max_by(F.struct("n_docs", "keeper"), "b").alias("x")).select("key", "x.n_docs", "x.keeper")
+        return rows.where("n_docs > 0").select("key", "n_docs", "keeper")
+
+    def filters(self) -> DataFrame:
+        return self._table("filters").groupBy("shard").agg(F.max_by("filter", "b").alias("filter"))
+
+    def postings(self) -> DataFrame:
+        """(key, doc_id) of the documents that are in."""
+        rows = self._table("postings")
+        if self.deletes:
+            out = self._table("gone").groupBy("doc_id").agg(F.max("b").alias("until"))
+            rows = rows.join(out, "doc_id", "left").where("until is null or until < b")
+        return rows.select("key", "doc_id")
+
+    def _through(self, keys: DataFrame, do, schema: str) -> DataFrame:
+        """do(keys of a shard, its filter or None) for each shard of the keys: filters stay where they are."""
 
-    def table(self, name: str) -> DataFrame:
-        return self.spark.read.parquet(f"{self.path}/v{self.version}/{name}")
+        def run(left: pa.Table, right: pa.Table) -> pa.Table:
+            got = left.column("key").to_pylist()
+            return do(left.column("shard")[0].as_py(), got, CuckooFilter.load(right.column("filter")[0].as_py()) if right.num_rows else None) if got else None
 
-    def _save(self, posted: DataFrame, refs: DataFrame) -> None:
-        to = f"{self.path}/v{self.version + 1}"
-        posted.write.mode("overwrite").parquet(f"{to}/postings")
-        refs.write.mode("overwrite").parquet(f"{to}/refs")
-        filter_blobs(refs.select("key")).write.mode("overwrite").parquet(f"{to}/filters")
-        self.version += 1
+        empty = schema_of(schema).empty_table()
+        safe = lambda left, right: out if (out := run(left, right)) is not None else empty
+        return keys.select("key", shard_of(self.shards)).groupBy("shard").cogroup(self.filters().groupBy("shard")).applyInArrow(safe, schema)
 
     def _known(self, keys: DataFrame) -> DataFrame:
-        """Those of the keys that the filters know, and perhaps a few others: shard by shard, filters stay where they are."""
+        """Those of the keys that the filters know, and perhaps a few others."""
 
-        def run(left: pa.Table, right: pa.Table) -> pa.Table:
-            if not right.num_rows or not left.num_rows:
-                return left.slice(0, 0).select(["key"])
-            hit = CuckooFilter.load(right.column("filter")[0].as_py()).contains(CuckooFilter.items(left.column("key").to_pylist()))
-            return left.select(["key"]).filter(pa.array(hit))
+        def do(shard, got, sieve):
+            hit = sieve.contains(CuckooFilter.items(got)) if sieve else np.zeros(len(got), bool)
+            return pa.table({"key": pa.array(got, pa.binary()).filter(pa.array(hit))})
+
+        return self._through(keys, do, "key binary")
+
+    def _added(self, keys: DataFrame) -> DataFrame:
+        """(shard, filter) of the shards of new keys, with them; filter is null where it had no room."""
 
-        low = F.conv(F.hex(F.concat(F.substring("key", 10, 1), F.substring("key", 9, 1))), 16, 10).cast("int")
-        left = keys.select("key", (low % SHARDS).alias("shard"))
-        return left.groupBy("shard").cogroup(self.table("filters").groupBy("shard")).applyInArrow(run, "key binary")
+        def do(shard, got, sieve):
+            if sieve is None:
+                sieve = CuckooFilter.of(got)
+            elif not sieve.insert(CuckooFilter.items(got)):
+                sieve = None
+            return pa.table({"shard": pa.array([shard], pa.int32()), "filter": pa.array([sieve.dump() if sieve else None], pa.binary())})
+
+        return self._through(keys, do, "shard int, filter binary")
+
+    def _removed(self, keys: DataFrame) -> DataFrame:
+        """(shard, filter) of the shards of keys that no document has any more, without them."""
+
+        def do(shard, got, sieve):
+            sieve.delete(CuckooFilter.items(got))
+            return pa.table({"shard": pa.array([shard], pa.int32()), "filter": pa.array([sieve.dump()], pa.binary())})
+
+        return self._through(keys, do, "shard int, filter binary")
 
     def insert(self, docs: DataFrame) -> int:
         """Take documents in; the number of keys that were looked up in the exact table."""
-        new = written(postings(docs, self.min_chars), "new")
+        new = self._put("postings", postings(docs, self.min_chars))
+        if self.change == self.base == 0:  # an empty store: all is new, and the change is a compaction too
+            refs = self._put("refs", reference_table(new))
+            shards = self._room(refs.count())
+            self._commit(1, shards, postings=new, refs=refs, filters=self._put("filters", filter_blobs(refs.select("key"), shards)))
+            return 0
         counts = written(reference_table(new), "counts")
         known = written(self._known(counts.select("key")), "known")
-        old = self.table("refs")
-        touched = old.join(known, "key", "left_semi")
-        merged = counts.unionByName(touched).groupBy("key").agg(F.sum("n_docs").alias("n_docs"), F.max("keeper").alias("keeper"))
-        rest = old.join(known, "key", "left_anti")
-        self._save(self.table("postings").unionByName(new), rest.unionByName(merged))
-        return known.count()
+        touched = written(self.refs().join(known, "key", "left_semi"), "touched")
+        refs = self._put("refs", counts.unionByName(touched).groupBy("key").agg(F.sum("n_docs").alias("n_docs"), F.max("keeper").alias("keeper")))
+        added = written(self._added(counts.select("key").join(touched.select("key"), "key", "left_anti")), "added")
+        full = added.where("filter is null").select("shard")
+        whole = self.refs().select("key").unionByName(refs.select("key")).distinct()
+        again = filter_blobs(whole.withColumn("s", shard_of(self.shards)).join(F.broadcast(full.withColumnRenamed("shard", "s")), "s", "left_semi").select("key"), self.shards)  # a row for each shard
+        self._commit(postings=new, refs=refs, filters=self._put("filters", added.where("filter is not null").unionByName(again)))
+        looked = known.count()
+        if self.change - self.base >= COMPACT or self.shards < self._room(self.refs().count()):
+            self.compact()
+        return looked
 
     def delete(self, ids: DataFrame) -> None:
         """Take documents out by doc_id: counts fall, keepers move to the next largest id, keys without postings go."""
-        posted = self.table("postings")
-        gone = posted.join(ids.select("doc_id").distinct(), "doc_id", "left_semi")
-        left = posted.join(ids.select("doc_id").distinct(), "doc_id", "left_anti")
-        touched = written(gone.select("key").distinct(), "touched")
-        again = reference_table(left.join(touched, "key", "left_semi"))
-        self._save(left, self.table("refs").join(touched, "key", "left_anti").unionByName(again))
+        gone = self._put("gone", ids.select(F.col("doc_id").cast("long")).where("doc_id is not null").distinct())
+        posted = self.postings()
+        touched = written(posted.join(gone, "doc_id", "left_semi").select("key").distinct(), "touched")
+        left = reference_table(posted.join(gone, "doc_id", "left_anti").join(touched, "key", "left_semi"))
+        refs = self._put("refs", touched.join(left, "key", "left").select("key", F.coalesce("n_docs", F.lit(0)).cast("long").alias("n_docs"), "keeper"))
+        filters = self._put("filters", self._removed(refs.where("n_docs = 0").select("key")))
+        self.deletes += 1
+        self._commit(gone=gone, refs=refs, filters=filters)
+        if self.change - self.base >= COMPACT:
+            self.compact()
+
+    def _room(self, keys: int) -> int:
+        """Shards for so many keys."""
+        shards = self.shards
+        while keys > shards * SHARD_KEYS:
+            shards *= 2
+        return shards
+
+    def compact(self) -> None:
+        """Write the live rows of all tables as one change, with as many shards as the keys need."""
+        refs, posted = self._put("refs", self.refs()), self._put("postings", self.postings())
+        shards = self._room(refs.count())
+        filters = self._put("filters", self.filters() if shards == self.shards else filter_blobs(refs.select("key"), shards))
+        self.deletes = 0
+        self._commit(self.change + 1, shards, postings=posted, refs=refs, filters=filters)
+
+    def _lost(self, docs: DataFrame) -> DataFrame:
+        refs = written(self.refs().where(F.col("n_docs") >= self.min_docs), "repeated")
+        return decided(docs, refs, small_filters(refs), self.min_chars)
 
     def clean(self, docs: DataFrame) -> DataFrame:
-        """docs without the lines that the present version drops."""
-        refs = written(self.table("refs").where(F.col("n_docs") >= self.min_docs), "refs")
-        return without_lines(docs, decided(docs, refs, small_filters(refs), self.min_chars), self.min_chars)
+        """docs without the lines that the store's present counts drop."""
+        return without_lines(docs, self._lost(docs), self.min_chars)
+
+    def explained(self, docs: DataFrame) -> tuple[DataFrame, str, str, str]:
+        """docs with the cleaned text, its lines before and those dropped in further columns, and their names."""
+        return apply_decisions(docs, self._lost(docs), self.min_chars)
+
+
+def schema_of(text: str) -> pa.Schema:
+    kinds = {"binary": pa.binary(), "int": pa.int32()}
+    return pa.schema([(n, kinds[k]) for n, k in (f.split() for f in text.split(", "))])
+
+
+def digested(out: DataFrame, kept: str, n: str, dropped: str) -> DataFrame:
+    return out.select("doc_id", F.col(n).alias("n_lines"), F.col(dropped).alias("n_dropped"), F.sha2(F.col(kept).cast("binary"), 256).alias("kept_sha256"))
 
 
 def op9_line_dedup(spark, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir).select("doc_id", "text")
-    out, kept, n, dropped = apply_decisions(docs, decisions(docs))
-    return out.select("doc_id", F.col(n).alias("n_lines"), F.col(dropped).alias("n_dropped"), F.sha2(F.col(kept).cast("binary"), 256).alias("kept_sha256"))
+    return digested(*filled(docs).explained(docs))
+
+
+def line_store_reversal(spark, sf_dir: str) -> DataFrame:
+    """Two thirds of the documents go in, then the others, then every third goes out again: what is left is cleaned."""
+    docs = documents(spark, sf_dir).select("doc_id", "text")
+    store = filled(docs.where("doc_id % 3 <> 1"))
+    store.insert(docs.where("doc_id % 3 = 1"))
+    store.delete(docs.where("doc_id % 3 = 0").select("doc_id"))
+    return digested(*store.explained(docs.where("doc_id % 3 <> 0")))
 
 
 ORACLE = r"""
@@ -319,3 +460,5 @@ select doc_id, count(*)::bigint as n_lines, count_if(gone)::bigint as n_dropped,
        sha256(coalesce(string_agg(line, chr(10) order by i) filter (where not gone), '')) as kept_sha256
 from m group by r, doc_id
 """
+
+REVERSAL_ORACLE = ORACLE.replace("from documents)", "from documents where doc_id % 3 <> 0)")

@@ -9,11 +9,12 @@ trains where the demand of its source, inverted, meets the document's place on t
 that position.
 
 Cumulative words come from two levels of sums, so that one source may hold any share of the rows: sums over hash
-buckets within a source, and sums within a bucket. The table of sources goes to the driver: it is checked to have at
-most MAX_SOURCES rows.
+buckets within a source, and sums within a bucket. Sources stay a table, however many there are: which of them stop at
+their limit is found in rounds, each a sum over that table, in whole numbers.
 
 Defined results: a null text has size 0; sources sort by code point, a null source is one of its own and comes last;
-rows with equal ids are documents each; other columns are ignored by mix() and kept by mixed(); an empty table gives an
+rows with equal ids are documents each, in the order of their sizes and a hash of their texts (rows equal in all that
+are alike and share their words in any order); other columns are ignored by mix() and kept by mixed(); an empty table gives an
 empty result.
 """
 
@@ -26,31 +27,46 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from contmatch.llm.common import WORD, documents, fresh, parts, written
+from contmatch.llm.common import WORD, documents, fresh, ranges, written
+from contmatch.storage import numbered
 
 WEIGHTS = (5, 2, 1)
 #: How a source's rate changes over training, repeating like the weights: the heavy sources early, the light ones late.
 TILTS = (-0.5, 0.0, 0.5)
 REPEATS = 3
-MAX_SOURCES = 1_000_000
 
 
-def targets(sizes: list[tuple[str | None, int]], weights=WEIGHTS, share=1, repeats=REPEATS) -> list[tuple[str | None, int, Fraction]]:
-    """(source, size, target) by code point of the source, null last; targets are exact fractions."""
-    ordered = sorted(sizes, key=lambda x: (x[0] is None, (x[0] or "").encode("utf-32-be")))
-    weight = [weights[i % len(weights)] for i in range(len(ordered))]
-    left, out = Fraction(share) * sum(n for _, n in ordered), [Fraction(0)] * len(ordered)
-    free = sum(weight)
-    # Sources reach their limits in the order of limit by weight; the others share what is left.
-    for i in sorted(range(len(ordered)), key=lambda i: Fraction(repeats * ordered[i][1], weight[i])):
-        out[i] = min(Fraction(repeats * ordered[i][1]), left * weight[i] / free)
-        left, free = left - out[i], free - weight[i]
-    return [(s, n, t) for (s, n), t in zip(ordered, out, strict=True)]
+def targets(sums: DataFrame, weights=WEIGHTS, share=1, repeats: int = REPEATS, tilts=TILTS) -> DataFrame:
+    """(source, source_size, target, words, rounds, tilt) from (source, size); words: the target in whole words.
+
+    A target is level * weight or, if that is more, repeats * source_size; the level is what the other sources' weights
+    leave of the words that are left. Each round holds the sources that the level before put over their limit.
+    """
+    ranked = numbered(sums, [F.col("source").isNull(), F.col("source")], "nth")
+    pick = lambda xs, kind: F.element_at(F.array(*(F.lit(x).cast(kind) for x in xs)), ((F.col("nth") - 1) % len(xs) + 1).cast("int"))
+    plan = written(ranked.select("source", F.col("size").alias("source_size"), pick(weights, "long").alias("weight"), pick(tilts, "double").alias("tilt")), "sources")
+    limit, share, num, den = F.col("source_size") * repeats, Fraction(share), None, None
+    total = plan.agg(F.sum("source_size")).first()[0] or 0
+    while True:
+        # Compared in whole numbers: a source is held if its limit is under the level, num / den, times its weight.
+        held = F.lit(False) if num is None else limit.cast("decimal(38,0)") * F.lit(den).cast("decimal(19,0)") < F.col("weight").cast("decimal(38,0)") * F.lit(num).cast("decimal(19,0)")
+        r = plan.agg(F.sum(F.when(held, limit).otherwise(0)).alias("used"), F.sum(F.when(held, 0).otherwise(F.col("weight"))).alias("free")).first()
+        left = share * total - (r.used or 0)
+        now = (left.numerator, left.denominator * r.free) if r.free else None
+        if now is None or now == (num, den):
+            break
+        num, den = now
+    if num is None:
+        return plan.select("source", "source_size", F.lit(0.0).alias("target"), F.lit(0).cast("long").alias("words"), F.lit(0).cast("long").alias("rounds"), "tilt")
+    level = F.col("weight") * F.lit(num)
+    target = F.when(held, limit.cast("double")).otherwise(level.cast("double") / F.lit(den).cast("double"))
+    words = F.when(held, limit).otherwise(F.expr(f"weight * {num}L div {den}L"))
+    return plan.select("source", "source_size", target.alias("target"), words.cast("long").alias("words"), F.when(F.col("source_size") > 0, F.floor(words / F.col("source_size"))).otherwise(0).cast("long").alias("rounds"), "tilt")
 
 
 def sized(docs: DataFrame) -> DataFrame:
-    """doc_id, source, size and the hash that orders documents."""
-    return docs.select(F.col("doc_id").cast("long"), F.col("source").cast("string"), F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long").alias("size"), F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).alias("turn"))
+    """doc_id, source, size, the hash that orders documents and one of the text."""
+    return docs.select(F.col("doc_id").cast("long"), F.col("source").cast("string"), F.coalesce(F.regexp_count("text", F.lit(WORD)), F.lit(0)).cast("long").alias("size"), F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))).alias("turn"), F.xxhash64("text").alias("tie"))
 
 
 def mix(docs: DataFrame, weights=WEIGHTS, share=1, repeats: int = REPEATS, tilts=TILTS, buckets: int | None = None) -> DataFrame:
@@ -59,24 +75,18 @@ def mix(docs: DataFrame, weights=WEIGHTS, share=1, repeats: int = REPEATS, tilts
     tilts: between -1 and 1, repeating: the rate of a source runs in a line from 1 - tilt to 1 + tilt of its mean.
     position: 0 (start of training) to 1, null for a row that lies behind its source's target.
     """
-    spark = docs.sparkSession
     rows = written(sized(docs), "sizes")
-    sums = rows.groupBy("source").agg(F.sum("size").alias("size")).limit(MAX_SOURCES + 1).collect()
-    if len(sums) > MAX_SOURCES:
-        raise ValueError(f"more than {MAX_SOURCES} sources")
-    plan = [(s, n, float(t), math.floor(t), math.floor(t) // n if n else 0, float(tilts[i % len(tilts)])) for i, (s, n, t) in enumerate(targets([(r["source"], r["size"]) for r in sums], weights, share, repeats))]
-    plan = spark.createDataFrame(plan, "source string, source_size long, target double, words long, rounds long, tilt double")
+    plan = targets(rows.groupBy("source").agg(F.sum("size").alias("size")), weights, share, repeats, tilts)
     # As many buckets to a source as rows to a bucket: both levels of sums grow with the root of the rows.
     buckets = buckets or max(1, math.isqrt(rows.count()))
     rows = rows.withColumn("bucket", (F.conv(F.substring("turn", 1, 7), 16, 10).cast("long") * buckets / (16**7)).cast("int"))
     per = rows.groupBy("source", "bucket").agg(F.sum("size").alias("n"))
-    before = per.select("source", "bucket", (F.sum("n").over(W.partitionBy("source").orderBy("bucket")) - F.col("n")).alias("offset"))
-    within = F.sum("size").over(W.partitionBy("source", "bucket").orderBy("turn", "doc_id").rowsBetween(W.unboundedPreceding, -1))
     same = lambda a, b, *c: [a["source"].eqNullSafe(b["source"]), *(a[x] == b[x] for x in c)]
+    before = per.select("source", "bucket", (F.sum("n").over(W.partitionBy("source").orderBy("bucket")) - F.col("n")).alias("offset"))
+    before = before.join(plan, same(before, plan)).drop(plan["source"])
+    within = F.sum("size").over(W.partitionBy("source", "bucket").orderBy("turn", "doc_id", "size", "tie").rowsBetween(W.unboundedPreceding, -1))
     placed = rows.withColumn("inner", F.coalesce(within, F.lit(0)))
-    placed = placed.join(before, same(placed, before, "bucket")).select(placed["doc_id"], placed["source"], "turn", "size", (F.col("inner") + F.col("offset")).alias("start"))
-    plan = F.broadcast(plan)  # at most MAX_SOURCES rows
-    out = placed.join(plan, same(placed, plan)).drop(plan["source"])
+    out = placed.join(before, same(placed, before, "bucket")).drop(before["source"], before["bucket"]).withColumn("start", F.col("inner") + F.col("offset"))
     rest = F.col("words") - F.col("rounds") * F.col("source_size")
     part = F.greatest(F.lit(0), F.least(F.col("size"), rest - F.col("start")))
     place = F.when(F.col("start") < F.col("words"), F.col("start") / F.col("words"))
@@ -103,7 +113,13 @@ def schedule(docs: DataFrame, **how) -> DataFrame:
     words = F.when(F.col("pass") < F.floor(F.col("words") / F.col("source_size")), F.col("size")).otherwise(F.col("taken") - F.col("pass") * F.col("size"))
     at = invert((F.col("pass") * F.col("source_size") + F.col("start")) / F.col("words"), F.col("tilt"))
     out = each.select("doc_id", "source", "pass", words.alias("words"), at.alias("position"), "turn")
-    return out.repartitionByRange(parts(docs), "position", "turn").sortWithinPartitions("position", "turn", "pass").drop("turn")
+    return in_order(out, "position", "turn", "pass").drop("turn")
+
+
+def in_order(rows: DataFrame, *by: str) -> DataFrame:
+    """rows range-sorted by training position, those without one at the end."""
+    rows, order = written(rows, "unsorted"), [F.asc_nulls_last(c) for c in by]
+    return rows.repartitionByRange(ranges(rows), *order).sortWithinPartitions(*order)
 
 
 def mixed(docs: DataFrame, **how) -> DataFrame:
@@ -117,11 +133,11 @@ def mixed(docs: DataFrame, **how) -> DataFrame:
     m = m.groupBy("doc_id").agg(F.round(F.avg(times)).cast("int").alias(times), F.min("position").alias(at)).where(F.col(times) > 0).withColumnRenamed("doc_id", id_)
     both = docs.join(m, docs.doc_id.cast("long").eqNullSafe(m[id_]))
     out = both.withColumn(times, F.explode(F.sequence(F.lit(1), F.col(times))))
-    return out.repartitionByRange(parts(docs), at, times).sortWithinPartitions(at, times).select(docs.columns)
+    return out.repartitionByRange(ranges(docs), at, id_, times).sortWithinPartitions(at, id_, times).select(docs.columns)
 
 
 def op6_curriculum_mix(spark, sf_dir: str) -> DataFrame:
-    out = mix(documents(spark, sf_dir).select("doc_id", "source", "text"))
+    out = in_order(mix(documents(spark, sf_dir).select("doc_id", "source", "text")), "position", "turn", "doc_id", "size", "taken")
     return out.select("doc_id", "size", "source_size", "target", "taken", "source", "position")
 
 
@@ -138,7 +154,7 @@ t as (select o.source, n as source_size, case w when 5 then -0.5 when 2 then 0.0
              case when o.i < l.i then (3 * n)::double else (l.num * w)::double / l.den::double end as target,
              case when o.i < l.i then 3 * n else ((l.num * w)::bigint // l.den::bigint) end::bigint as words from o, l),
 p as (select d.*, t.source_size, t.target, t.words, t.tilt,
-             (coalesce(sum(size) over (partition by d.source order by turn, doc_id rows between unbounded preceding and 1 preceding), 0))::bigint as start
+             (coalesce(sum(size) over (partition by d.source order by turn, doc_id, size rows between unbounded preceding and 1 preceding), 0))::bigint as start
       from d join t on d.source is not distinct from t.source)
 select doc_id, source, size, source_size, target, case when start = 0 and words > 0 then 0.0
             when start < words then 2 * (start::double / words::double) / (1 - tilt + sqrt((1 - tilt) * (1 - tilt) + 4 * tilt * (start::double / words::double))) end as position,

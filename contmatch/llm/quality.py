@@ -6,8 +6,9 @@ of the share of its word triples that are new, of the share of words equal to th
 most SAMPLE labelled documents in the order of a hash of their ids, in one task; the weights (a fixed size) go to every
 task that scores. A score is the logistic function of a sparse dot product.
 
-Defined results: a null text counts as empty, which has features too; each row is a document; a document with several
-labels has the largest; null labels are none; with no labels every score is 0.5; columns but doc_id and text are
+Defined results: a null text counts as empty, which has features too; each row is a document; a null id has
+no label and is not held out; of rows with one id the text that sorts first trains; a document with several labels has
+the largest; null labels are none; with no labels every score is 0.5; columns but doc_id and text are
 ignored; an empty table gives an empty result.
 """
 
@@ -112,6 +113,8 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> np.ndarra
     known = labels.where("quality is not null and doc_id is not null and crc32(cast(doc_id as string)) % 5 <> 0").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("quality").cast("int").alias("y"))
     chosen = known.withColumn("turn", F.xxhash64("doc_id")).orderBy("turn", "doc_id").limit(sample)
     rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).join(F.broadcast(chosen), "doc_id")  # at most sample rows
+    # Of rows with one id a single one trains, so that the sample bounds what a task gets.
+    rows = rows.groupBy("doc_id", "turn", "y").agg(F.min("text").alias("text"))
 
     def extract(batches):
         features = Features()
@@ -173,4 +176,4 @@ def accepted(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -
 def op10_quality_ftrl(spark, sf_dir: str) -> DataFrame:
     docs = documents(spark, sf_dir).select("doc_id", "text")
     out, name = scored(docs, train(docs, labels_of(spark, sf_dir)))
-    return out.select("doc_id", (F.expr("crc32(cast(doc_id as string)) % 5") == 0).alias("held_out"), F.col(name).alias("score"), (F.col(name) >= THRESHOLD).cast("int").alias("predicted"))
+    return out.select("doc_id", F.expr("coalesce(crc32(cast(doc_id as string)) % 5 = 0, false)").alias("held_out"), F.col(name).alias("score"), (F.col(name) >= THRESHOLD).cast("int").alias("predicted"))

@@ -15,6 +15,9 @@ QUERIES = {
     "op8_simhash_trie": simhash.op8_simhash_trie,
     "op9_line_dedup": linededup.op9_line_dedup,
     "op10_quality_ftrl": quality.op10_quality_ftrl,
+    # Further queries of the operators.
+    "ledger_ablation": ledger.ledger_ablation,
+    "line_store_reversal": linededup.line_store_reversal,
 }
 
-ORACLES = {"op2_rule_ledger": ledger.ORACLE, "op6_curriculum_mix": mixing.ORACLE, "op9_line_dedup": linededup.ORACLE}
+ORACLES = {"op2_rule_ledger": ledger.ORACLE, "op6_curriculum_mix": mixing.ORACLE, "op9_line_dedup": linededup.ORACLE, "ledger_ablation": ledger.ABLATION_ORACLE, "line_store_reversal": linededup.REVERSAL_ORACLE}

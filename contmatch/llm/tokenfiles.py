@@ -8,11 +8,12 @@ indexes let a reader of a few doc_ids, or of doc_id and n_tokens alone, skip pag
 Encoding: a token never spans the place before a space that a non-space follows, so texts are cut there and each cut
 is encoded once in a worker by the tokenizers library and kept in a table of bounded size.
 
-File columns: doc_id, part (the range), n_tokens, ids (with the end id). start (ids of all documents before) follows
-from sums by range, at most one row to a range, and a running sum inside each.
+File columns: doc_id, part (the range), at (ids before the row in its range), n_tokens, ids (with the end id). start (ids
+of all documents before) is at and the sums of the ranges before, one row to a range. Ranges grow in number with the
+rows, and a repeated or null id may go over several: they are cut by doc_id and a hash of the text.
 
-Defined results: a null text counts as empty and has the end id only; rows with equal ids follow each other by text;
-null ids come first; special tokens' strings are ordinary text; other columns are ignored; an empty table gives files
+Defined results: a null text counts as empty and has the end id only; rows with equal ids follow each other by that hash,
+then by text; null ids come first; special tokens' strings are ordinary text; other columns are ignored; an empty table gives files
 without rows.
 """
 
@@ -31,13 +32,16 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from contmatch.llm.common import arrow_map, documents, parts, shared_dir
+from contmatch.llm.common import arrow_map, documents, fresh, ranges, shared_dir
 from contmatch.llm.pieces import tokenizer_path
 
 END = 0
 #: Cuts that a worker keeps, and the longest worth keeping.
 KEPT, KEPT_CHARS = 300_000, 48
 ROW_GROUP, PAGE = 16 << 20, 64 << 10
+#: Rows that a range is meant to hold.
+RANGE_ROWS = 1 << 19
+FILES = "doc_id long, part int, at long, n_tokens long, ids array<int>"
 #: Where a text is cut; whether it has other spaces than those.
 _inner, _outer = re.compile(r" (?=\S)").split, re.compile(r" (?!\S)").search
 
@@ -118,19 +122,23 @@ def write_tokens(docs: DataFrame, folder: str, path: str, end: int = END, dictio
     def run(batches):
         from pyspark import TaskContext
 
-        part, coder = TaskContext.get().partitionId(), cut_encoder(path)
+        part, at, coder = TaskContext.get().partitionId(), 0, cut_encoder(path)
         for whole in batches:
-            for at in range(0, whole.num_rows, 256):
-                b = whole.slice(at, 256)
+            for i in range(0, whole.num_rows, 256):
+                b = whole.slice(i, 256)
                 ids = [coder.encode(t) + tail if t else tail for t in b.column("text").to_pylist()]
-                n = np.array([len(x) // 4 for x in ids], np.int32)
-                lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(n)]), pa.int32()), pa.array(np.frombuffer(b"".join(ids), "<i4")))
-                yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(np.full(len(n), part, np.int32)), pa.array(n.astype(np.int64)), lists], ["doc_id", "part", "n_tokens", "ids"])
-
-    rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
-    ranged = rows.repartitionByRange(parts(docs), F.asc_nulls_first("doc_id")).sortWithinPartitions(F.asc_nulls_first("doc_id"), "text")
+                n = np.array([len(x) // 4 for x in ids], np.int64)
+                ends = np.cumsum(n)
+                lists = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], ends]), pa.int32()), pa.array(np.frombuffer(b"".join(ids), "<i4")))
+                yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(np.full(len(n), part, np.int32)), pa.array(at + ends - n), pa.array(n), lists], ["doc_id", "part", "at", "n_tokens", "ids"])
+                at += int(ends[-1])
+
+    tie, = fresh(docs, "tie")
+    rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).withColumn(tie, F.xxhash64("text"))
+    order = [F.asc_nulls_first("doc_id"), F.asc(tie)]
+    ranged = rows.repartitionByRange(ranges(docs, RANGE_ROWS), *order).sortWithinPartitions(*order, "text").drop(tie)
     (
-        ranged.mapInArrow(run, "doc_id long, part int, n_tokens long, ids array<int>")
+        ranged.mapInArrow(run, FILES)
         .write.option("parquet.enable.dictionary", str(dictionary).lower()).option("parquet.writer.version", "v1" if dictionary else "v2")
         .option("parquet.block.size", ROW_GROUP).option("parquet.page.size", PAGE).option("compression", "zstd")
         .parquet(folder)
@@ -138,8 +146,8 @@ def write_tokens(docs: DataFrame, folder: str, path: str, end: int = END, dictio
 
 
 def read_tokens(spark, folder: str, ids: list[int] | None = None) -> DataFrame:
-    """doc_id, part, n_tokens and ids from the files; of some doc_ids only, whose pages alone are then read."""
-    files = spark.read.schema("doc_id long, part int, n_tokens long, ids array<int>").parquet(folder)
+    """The columns of the files; of some doc_ids only, whose pages alone are then read."""
+    files = spark.read.schema(FILES).parquet(folder)
     return files if ids is None else files.where(F.col("doc_id").isin(ids))
 
 
@@ -151,24 +159,21 @@ def token_digests(spark, folder: str) -> DataFrame:
             lists = b.column("ids")
             flat, ends = np.asarray(lists.values, dtype="<u4"), np.asarray(lists.offsets)
             crc = [zlib.crc32(flat[i:j]) for i, j in zip(ends[:-1], ends[1:], strict=True)]
-            return pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("part"), b.column("n_tokens"), pa.array(crc, pa.int64())], ["doc_id", "part", "n_tokens", "ids_crc32"])
+            return pa.RecordBatch.from_arrays([*(b.column(c) for c in ("doc_id", "part", "at", "n_tokens")), pa.array(crc, pa.int64())], ["doc_id", "part", "at", "n_tokens", "ids_crc32"])
 
         return one
 
     files = read_tokens(spark, folder)
-    digests = arrow_map(files, make, "doc_id long, part int, n_tokens long, ids_crc32 long")
-    return starts(files.select("part", "n_tokens"), digests)
+    digests = arrow_map(files, make, "doc_id long, part int, at long, n_tokens long, ids_crc32 long")
+    return starts(files, digests).select("doc_id", "start", "n_tokens", "ids_crc32")
 
 
-def starts(counts: DataFrame, rows: DataFrame) -> DataFrame:
-    """rows (doc_id, part, n_tokens, ...) with start; counts: part and n_tokens of the same rows."""
-    sums = counts.groupBy("part").agg(F.sum("n_tokens").alias("n"))
+def starts(files: DataFrame, rows: DataFrame) -> DataFrame:
+    """rows (part, at, ...) of the files with start."""
+    sums = files.groupBy("part").agg(F.max(F.col("at") + F.col("n_tokens")).alias("n"))
     # One row to a range, never to a document.
-    before = sums.select(F.col("part").alias("__part"), (F.sum("n").over(W.orderBy("part")) - F.col("n")).alias("__before"))
-    more = [c for c in rows.columns if c not in ("doc_id", "part", "n_tokens")]
-    inner = F.sum("n_tokens").over(W.partitionBy("part").orderBy(F.asc_nulls_first("doc_id"), "n_tokens", *more).rowsBetween(W.unboundedPreceding, -1))
-    placed = rows.withColumn("__inner", F.coalesce(inner, F.lit(0)))
-    return placed.join(before, placed.part == before["__part"]).select("doc_id", (F.col("__inner") + F.col("__before")).alias("start"), "n_tokens", *more)
+    before = sums.select("part", (F.sum("n").over(W.orderBy("part")) - F.col("n")).alias("__before"))
+    return rows.join(F.broadcast(before), "part").withColumn("start", F.col("at") + F.col("__before")).drop("__before")
 
 
 def op7_token_files(spark, sf_dir: str) -> DataFrame:

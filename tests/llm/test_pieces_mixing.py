@@ -73,14 +73,16 @@ def reshared(sizes, weights=(5, 2, 1), repeats=3):
         left = sum(sizes.values()) - sum(done.values())
 
 
-def test_targets_equal_resharing():
+def test_targets_equal_resharing(spark):
     rng = random.Random(3)
-    for _ in range(200):
-        sizes = {s: rng.choice([0, 1, 5, 100, 10_000]) for s in rng.sample([None, "a", "b", "B", "é", "z", "\U0001f600", "￮"], rng.randint(1, 8))}
-        got = {s: t for s, _, t in mixing.targets(list(sizes.items()))}
-        want = reshared(sizes)
-        assert all(abs(got[s] - want[s]) < 1e-9 for s in sizes)
-        assert sum(got.values()) == sum(sizes.values())
+    for turn in range(6):
+        names = [None, "a", "b", "B", "é", "z", "\U0001f600", "￮"] if turn < 4 else [None, *(f"s{i}" for i in range(300))]
+        sizes = {s: rng.choice([0, 1, 5, 100, 10_000]) for s in rng.sample(names, rng.randint(len(names) // 2, len(names)))}
+        rows = mixing.targets(spark.createDataFrame(list(sizes.items()), "source string, size long")).collect()
+        got, want = {r.source: r for r in rows}, reshared(sizes)
+        assert len(rows) == len(sizes)
+        assert all(abs(got[s].target - want[s]) < 1e-9 and got[s].words == math.floor(want[s]) for s in sizes)
+        assert abs(sum(r.target for r in rows) - sum(sizes.values())) < 1e-6
 
 
 def mix_rows():
@@ -138,3 +140,10 @@ def test_mixed_repeats_rows(spark):
         times[r.doc_id] += 1
     assert max(times.values()) <= 6
     assert mixing.mixed(df.limit(0)).count() == 0
+
+
+def test_equal_ids_of_unlike_sizes_take_the_same_each_time(spark):
+    rows = [(1, " ".join(["w"] * n), "a", "x", "y") for n in (3, 70, 11, 500, 2)] + [(2, "w " * 90, "a", "x", "y"), (3, "v " * 1000, "b", "x", "y")]
+    key = lambda r: (r["doc_id"], r["size"], r["taken"])
+    got = [sorted(map(key, mixing.mix(spark.createDataFrame(rows[i:] + rows[:i], SCHEMA).repartition(i + 1)).collect())) for i in range(4)]
+    assert all(g == got[0] for g in got)

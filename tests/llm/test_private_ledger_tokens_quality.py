@@ -126,6 +126,11 @@ def test_files_round_trip(spark, coder, tmp_path, dictionary):
     for r in got:
         assert r.start == total
         total += r.n_tokens
+    # The order of the rows in the files is that of their starts, for rows of one id too.
+    files = sorted(tokenfiles.read_tokens(spark, str(tmp_path / "f")).collect(), key=lambda r: (r.part, r.at))
+    assert [(r.doc_id, zlib.crc32(np.array(r.ids, "<u4").tobytes())) for r in files] == [(r.doc_id, r.ids_crc32) for r in got]
+    physical = [r.doc_id for r in spark.read.parquet(str(tmp_path / "f")).collect()]
+    assert sorted(map(str, physical)) == sorted(str(d) for d, _ in rows)
     crc = sorted((str(d), zlib.crc32(np.array([*coder.tokens.encode(t or "", add_special_tokens=False).ids, 0], "<u4").tobytes())) for d, t in rows)
     assert sorted((str(r.doc_id), r.ids_crc32) for r in got) == crc
     some = tokenfiles.read_tokens(spark, str(tmp_path / "f"), [7]).collect()
@@ -133,12 +138,24 @@ def test_files_round_trip(spark, coder, tmp_path, dictionary):
     import pyarrow.parquet as pq
 
     file = next(p for p in sorted((tmp_path / "f").glob("*.parquet")) if pq.ParquetFile(p).metadata.num_rows)
-    column = pq.ParquetFile(file).metadata.row_group(0).column(3)
+    column = pq.ParquetFile(file).metadata.row_group(0).column(4)
     assert column.has_offset_index and ("DICTIONARY" in str(column.encodings)) == dictionary and ("DELTA" in str(column.encodings)) != dictionary
     tokenfiles.write_tokens(df.limit(0), str(tmp_path / "e"), tokenfiles.tokenizer_path("byte_bpe_50k.json"))
     assert tokenfiles.token_digests(spark, str(tmp_path / "e")).count() == 0
 
 
+def test_queries_take_repeated_and_null_ids(spark, tmp_path):
+    rows = [(1, "ten tokens of text are in the first of these rows"), (1, "two"), (1, "two"), (None, "some words"), (None, None), (2, "")]
+    spark.createDataFrame([(d, t, "en", "s", 1) for d, t in rows], "doc_id long, text string, lang string, source string, n_chars long").repartition(3).write.parquet(str(tmp_path / "documents.parquet"))
+    spark.createDataFrame([(1, 1, 0), (1, 0, 0), (None, 1, 0), (7, 1, 0)], "doc_id long, quality int, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    got = sorted(tokenfiles.op7_token_files(spark, str(tmp_path)).collect(), key=lambda r: r.start)
+    assert [r.doc_id for r in got] == [None, None, 1, 1, 1, 2] and got[0].start == 0
+    assert all(a.start + a.n_tokens == b.start for a, b in zip(got, got[1:], strict=False))
+    scores = quality.op10_quality_ftrl(spark, str(tmp_path)).collect()
+    assert len(scores) == 6 and all(r.held_out is not None and 0 <= r.score <= 1 for r in scores)
+    assert [r.held_out for r in scores if r.doc_id is None] == [False, False]
+
+
 def quality_rows():
     rng = random.Random(4)
     rows, labels = [], []

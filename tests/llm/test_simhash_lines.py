@@ -157,10 +157,35 @@ def test_store_is_reversible(spark, tmp_path):
     df = spark.createDataFrame([(d, t, "x", 1) for d, t in rows], SCHEMA)
     store = linededup.LineStore(spark, str(tmp_path / "store"))
     store.insert(df.where("doc_id < 3"))
-    first = sorted(map(tuple, store.table("refs").collect()))
+    first = sorted(map(tuple, store.refs().collect()))
     assert sorted((str(r.doc_id), r.text) for r in store.clean(df.where("doc_id < 3")).collect()) == brute_lines(rows[:2])
     looked = store.insert(df.where("doc_id >= 3"))
     assert looked >= 1
     assert sorted((str(r.doc_id), r.text) for r in store.clean(df).collect()) == brute_lines(rows)
     store.delete(df.where("doc_id >= 3").select("doc_id"))
-    assert sorted(map(tuple, store.table("refs").collect())) == first
+    assert sorted(map(tuple, store.refs().collect())) == first
+    assert sorted((str(r.doc_id), r.text) for r in store.clean(df.where("doc_id < 3")).collect()) == brute_lines(rows[:2])
+
+
+def test_store_filters_follow_the_counts(spark, tmp_path, monkeypatch):
+    """After each of many changes the filters know every key that is in, and the tables equal those made from nothing."""
+    monkeypatch.setattr(linededup, "SHARD_KEYS", 4)
+    monkeypatch.setattr(linededup, "COMPACT", 3)
+    rng, rows = random.Random(2), {}
+    store = linededup.LineStore(spark, str(tmp_path / "store"), shards=2)
+    for turn in range(5):
+        new = {i: "\n".join(f"a line with more than twenty letters {rng.randint(0, 30)}" for _ in range(4)) for i in range(10 * turn, 10 * turn + 6)}
+        store.insert(spark.createDataFrame(list(new.items()), "doc_id long, text string"))
+        rows |= new
+        out = rng.sample(sorted(rows), 3)
+        store.delete(spark.createDataFrame([(i,) for i in out], "doc_id long"))
+        rows = {i: t for i, t in rows.items() if i not in out}
+        store = linededup.LineStore(spark, str(tmp_path / "store"))
+        df = spark.createDataFrame(list(rows.items()), "doc_id long, text string")
+        whole = {bytes(r.key): (r.n_docs, r.keeper) for r in linededup.reference_table(linededup.postings(df)).collect()}
+        assert {bytes(r.key): (r.n_docs, r.keeper) for r in store.refs().collect()} == whole
+        sieve = linededup.ShardedFilter({r.shard: bytes(r["filter"]) for r in store.filters().collect()}, store.shards)
+        assert sieve.contains(list(whole)).all()
+        assert sum((f.table != 0).sum() for f in sieve.filters.values()) == len(whole)
+        assert sorted((str(r.doc_id), r.text) for r in store.clean(df).collect()) == brute_lines(list(rows.items()))
+    assert store.shards > 2 and store.base > 1
