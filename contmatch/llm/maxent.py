@@ -10,7 +10,8 @@ Training: rounds of gradient steps. In each round every task takes its share of
 with its own copy of the weights; the changes are summed by block of weights and averaged. Each training text is used
 once, in the round that its id's hash names. Counts come from all training texts: words are counted in the tasks, then
 by shuffle. Scoring: numpy batches gather the few weights of each token's features. Counts of the HEAD most frequent
-words of at most HEAD_BYTES bytes (a fixed bound) are sent to the tasks; every other word meets its count in a join.
+words (a fixed bound; a word of over HEAD_BYTES bytes goes by a digest) are sent to the tasks; every other word meets its
+count in a join.
 
 Defined results: a null text counts as empty and is one end token; a null id is in training and not held out; each row
 is a document; tables without training rows score by the smoothing alone; other columns are ignored; an empty table
@@ -21,6 +22,7 @@ from __future__ import annotations
 
 import zlib
 from collections import Counter
+from hashlib import blake2b
 
 import numpy as np
 import pyarrow as pa
@@ -29,21 +31,21 @@ from pyspark.sql import functions as F
 
 from contmatch.llm.common import documents, texts, written
 
-CLASSES, MEMBERS = 24, 24
+CLASSES, MEMBERS = 32, 32
 OUTCOMES = CLASSES * MEMBERS
-TAIL = 180
+TAIL = 320
 #: Frequent words that are outcomes of their own; one more is the end.
 OWN = OUTCOMES - TAIL - 1
 END = OWN
 HEAD, HEAD_BYTES = 1 << 17, 64
 #: Bits of the feature tables, weights in a block, rounds, step and tokens of a batch.
-BITS, BLOCK, ROUNDS, STEP, BATCH = 13, 1 << 13, 2, 0.5, 16384
+BITS, BLOCK, ROUNDS, STEP, BATCH = 14, 1 << 13, 2, 0.5, 32768
 #: Tokens that are scored together: few enough for a processor's cache.
 SCORED = 2048
 LN10 = float(np.log(10))
 #: Words that a task counts before it hands them on.
 COUNTED = 500_000
-_P1, _P2 = np.uint32(0x9E3779B1), np.uint32(0x85EBCA6B)
+_P1, _P2, _P3 = np.uint32(0x9E3779B1), np.uint32(0x85EBCA6B), np.uint32(0xC2B2AE3D)
 HELD_OUT = "coalesce(crc32(cast(doc_id as string)) % 5 = 1, false)"
 
 
@@ -51,6 +53,11 @@ def words_of(text: bytes) -> list[bytes]:
     return text.lower().split()  # of bytes: A-Z and ASCII white space only
 
 
+def short(word: bytes) -> bytes:
+    """What stands for a word: itself, or if it is long a digest and its last bytes; no text has the byte 255."""
+    return word if len(word) <= HEAD_BYTES else b"\xff" + blake2b(word, digest_size=24).digest() + word[-3:]
+
+
 def bucket(word: bytes) -> int:
     return OWN + 1 + zlib.crc32(word[-3:]) % TAIL
 
@@ -62,7 +69,7 @@ def counts(docs: DataFrame) -> DataFrame:
         seen: Counter[bytes] = Counter()
 
         def out():
-            return pa.RecordBatch.from_arrays([pa.array(list(seen), pa.binary()), pa.array(list(seen.values()), pa.int64())], ["word", "c"])
+            return pa.RecordBatch.from_arrays([pa.array(map(short, seen), pa.binary()), pa.array(list(seen.values()), pa.int64())], ["word", "c"])
 
         for b in batches:
             for text in texts(b):
@@ -113,16 +120,15 @@ def vocabulary(counted: DataFrame, ends: int) -> Vocabulary:
     """counted: written counts."""
     tail = F.pmod(F.crc32(F.expr("substring(word, greatest(length(word) - 2, 1), 3)")), F.lit(TAIL)).cast("int")
     by = counted.groupBy(tail.alias("b")).agg(F.sum("c").alias("n"), F.count("*").alias("v")).collect()  # TAIL rows
-    short = counted.where(f"length(word) <= {HEAD_BYTES}")
     # The head is every word at least as frequent as some step of a log scale: the lowest at which it has room.
-    steps = sorted(short.groupBy(F.floor(F.log2("c") * 64).alias("step")).agg(F.count("*").alias("n")).collect(), reverse=True)  # a few thousand rows at most
+    steps = sorted(counted.groupBy(F.floor(F.log2("c") * 64).alias("step")).agg(F.count("*").alias("n")).collect(), reverse=True)  # a few thousand rows at most
     room, least = HEAD, None
     for r in steps:
         room -= r.n
         if room < 0:
             break
         least = r.step
-    head = short.where(F.floor(F.log2("c") * 64) >= least).collect() if least is not None else []
+    head = counted.where(F.floor(F.log2("c") * 64) >= least).collect() if least is not None else []
     head.sort(key=lambda r: (-r.c, bytes(r.word)))
     tails = {r.b: (r.n, r.v) for r in by}
     words, types = sum(n for n, _ in tails.values()), sum(v for _, v in tails.values())
@@ -140,14 +146,14 @@ class Model:
         self.by_class, self.by_member = weights[:half].reshape(-1, CLASSES), weights[half:].reshape(-1, MEMBERS)
 
     @staticmethod
-    def features(outcomes: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Of each token: three hashes of what stands before it; a text begins with two ends before it."""
-        one, two = np.full(len(outcomes), END, np.uint32), np.full(len(outcomes), END, np.uint32)
-        one[1:], two[2:] = outcomes[:-1], outcomes[:-2]
+    def features(context: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Of each token: three hashes of the words before it; a text begins with two ends before it."""
+        one, two = np.full(len(context), END, np.uint32), np.full(len(context), END, np.uint32)
+        one[1:], two[2:] = context[:-1], context[:-2]
         one[starts], two[starts] = END, END
-        after = starts[starts + 1 < len(outcomes)] + 1
+        after = starts[starts + 1 < len(context)] + 1
         two[after] = END
-        return one * _P1, (one * np.uint32(OUTCOMES) + two + np.uint32(7)) * _P2, (two + np.uint32(5000)) * _P1
+        return one * _P1, (one * _P3 + two + np.uint32(7)) * _P2, (two + np.uint32(500_000)) * _P1
 
     @staticmethod
     def rows(feature: np.ndarray, salt: np.ndarray | None = None) -> np.ndarray:
@@ -171,9 +177,9 @@ class Model:
         cr, mr = [self.rows(f) for f in features], [self.rows(f, salt) for f in features]
         return (c, cr, self.logits(self.words.class_bias, self.by_class, cr)), (m, mr, self.logits(self.words.member_bias[c], self.by_member, mr))
 
-    def log10(self, outcomes: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    def log10(self, outcomes: np.ndarray, context: np.ndarray, starts: np.ndarray) -> np.ndarray:
         """log10 of each token's outcome."""
-        f, out, every, one = self.features(outcomes, starts), np.zeros(len(outcomes)), np.arange(SCORED), np.ones(max(CLASSES, MEMBERS), np.float32)
+        f, out, every, one = self.features(context, starts), np.zeros(len(outcomes)), np.arange(SCORED), np.ones(max(CLASSES, MEMBERS), np.float32)
         for at in range(0, len(outcomes), SCORED):
             part = slice(at, at + SCORED)
             for goal, _, z in self.both(outcomes[part], [x[part] for x in f]):
@@ -182,9 +188,9 @@ class Model:
                 out[part] += (hit - np.log(z @ one[: z.shape[1]])) / LN10
         return out
 
-    def learn(self, outcomes: np.ndarray, starts: np.ndarray, seen: list[np.ndarray]) -> None:
+    def learn(self, outcomes: np.ndarray, context: np.ndarray, starts: np.ndarray, seen: list[np.ndarray]) -> None:
         """Steps of gradient ascent, each row of weights at a rate that falls with what it has seen."""
-        f, one = self.features(outcomes, starts), np.ones(max(CLASSES, MEMBERS), np.float32)
+        f, one = self.features(context, starts), np.ones(max(CLASSES, MEMBERS), np.float32)
         for at in range(0, len(outcomes), BATCH):
             part = slice(at, at + BATCH)
             sides = self.both(outcomes[part], [x[part] for x in f])
@@ -192,34 +198,41 @@ class Model:
                 np.exp(p, out=p)
                 p *= (-1 / (p @ one[: p.shape[1]]))[:, None]
                 p[np.arange(len(goal)), goal] += 1
-                flat = np.concatenate(rows)
-                order = np.argsort(flat, kind="stable")  # of 16-bit numbers: by radix
-                ordered = flat[order]
-                first = np.flatnonzero(np.concatenate([[True], ordered[1:] != ordered[:-1]]))
-                g = np.add.reduceat(np.take(p, order % len(goal), axis=0, mode="clip"), first, axis=0)
-                at_rows = ordered[first]
-                past[at_rows] += np.einsum("ij,ij->i", g, g) / g.shape[1]
-                g *= (STEP / np.sqrt(past[at_rows] + 1.0))[:, None]
-                table[at_rows] += g
-
-
-def outcomes_of(words: Vocabulary, text_words: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Of texts one after another, an end after each: outcomes, where each text begins, places in the head (-1: none)."""
+                width = np.arange(p.shape[1])
+                g = np.zeros(table.size)
+                for r in rows:  # the gradient of the whole table: it fits a processor's cache
+                    g += np.bincount((r.astype(np.int64)[:, None] * len(width) + width).ravel(), p.ravel(), table.size)
+                g = g.reshape(table.shape)
+                past += np.einsum("ij,ij->i", g, g) / len(width)
+                table += g * (STEP / np.sqrt(past + 1.0))[:, None]
+
+
+def outcomes_of(words: Vocabulary, text_words: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, list[list[bytes]]]:
+    """Of texts one after another, an end after each: outcomes, contexts (what a word is to those after it), where each
+    text begins, places in the head (-1: none), and the words of each text that have none."""
     get, places, starts = words.head.get, [], []
     for ws in text_words:
         starts.append(len(places))
         places += [get(w, -1) for w in ws]
         places.append(-2)
     place = np.array(places, np.int64)
-    out = words.outcome[place] if len(words.outcome) else np.zeros(len(place), np.uint32)
     ends = np.append(np.array(starts, np.int64)[1:], len(place)) - 1
-    out[ends] = END
+    rare, other, codes = [], [], {}
     for t, start in enumerate(starts):
-        rare = np.flatnonzero(place[start : ends[t]] == -1)
-        if len(rare):
-            ws = text_words[t]
-            out[start + rare] = [bucket(ws[i]) for i in rare.tolist()]
-    return out, np.array(starts, np.int64), place
+        own = []
+        for i in np.flatnonzero(place[start : ends[t]] == -1).tolist():
+            w = text_words[t][i]
+            if len(w) > HEAD_BYTES and (at := get(w := short(w), -1)) >= 0:
+                place[start + i] = at
+                continue
+            own.append(w)
+            rare.append(start + i)
+            codes[start + i] = bucket(w)
+        other.append(own)
+    out = words.outcome[place] if len(words.outcome) else np.zeros(len(place), np.uint32)
+    out[ends] = END
+    out[rare] = [codes[i] for i in rare]
+    return out, np.where(place >= 0, place, HEAD + out).astype(np.uint32), np.array(starts, np.int64), place, other
 
 
 def trained(docs: DataFrame, sent, start: np.ndarray) -> np.ndarray:
@@ -234,8 +247,8 @@ def trained(docs: DataFrame, sent, start: np.ndarray) -> np.ndarray:
             model, seen, tokens = Model(words, w), [np.zeros(1 << BITS, np.float32), np.zeros(1 << BITS, np.float32)], 0
             for whole in batches:
                 for at in range(0, whole.num_rows, 256):
-                    o, starts, _ = outcomes_of(words, [words_of(t) for t in texts(whole.slice(at, 256))])
-                    model.learn(o, starts, seen)
+                    o, context, starts, _, _ = outcomes_of(words, [words_of(t) for t in texts(whole.slice(at, 256))])
+                    model.learn(o, context, starts, seen)
                     tokens += len(o)
             if tokens:
                 change = ((w - now.value) * np.float32(tokens)).reshape(blocks, BLOCK)
@@ -281,19 +294,19 @@ def language_scores(docs: DataFrame) -> DataFrame:
             for at in range(0, whole.num_rows, 256):
                 b = whole.slice(at, 256)
                 split = [words_of(t) for t in texts(b)]
-                o, starts, place = outcomes_of(words, split)
+                o, context, starts, place, rare_words = outcomes_of(words, split)
                 known_word = place >= 0
                 at = np.where(known_word, place, 0)
                 base_log = np.where(known_word, words.base_log[at], 0.0) if len(words.head) else np.zeros(len(o))
                 share_log = np.where(known_word, words.share_log[at], 0.0) if len(words.head) else np.zeros(len(o))
                 total = lambda x, starts=starts: np.add.reduceat(x, starts)
                 n, known = [len(ws) + 1 for ws in split], total(known_word.astype(np.int64)) + int(words.ends > 0)
-                base, score = total(base_log) + end, total(model.log10(o, starts) + share_log)
+                base, score = total(base_log) + end, total(model.log10(o, context, starts) + share_log)
                 rare, times = [], []
-                for ws, start in zip(split, starts.tolist(), strict=True):
-                    other = Counter([ws[i] for i in np.flatnonzero(place[start : start + len(ws)] == -1).tolist()])
-                    rare.append(list(other))
-                    times.append(list(other.values()))
+                for own in rare_words:
+                    counted_ = Counter(own)
+                    rare.append(list(counted_))
+                    times.append(list(counted_.values()))
                 yield pa.RecordBatch.from_arrays(
                     [b.column("doc_id"), pa.array(range(row, row + len(n)), pa.int64()), pa.array(n, pa.int64()), pa.array(known, pa.int64()), pa.array(base, pa.float64()), pa.array(score, pa.float64()), pa.array(rare, pa.list_(pa.binary())), pa.array(times, pa.list_(pa.int64()))],
                     ["doc_id", "row", "n_tokens", "known", "base", "score", "rare", "times"],
