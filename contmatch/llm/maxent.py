@@ -148,11 +148,12 @@ class Model:
     @staticmethod
     def features(context: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Of each token: three hashes of the words before it; a text begins with two ends before it."""
-        one, two = np.full(len(context), END, np.uint32), np.full(len(context), END, np.uint32)
+        none = HEAD + END
+        one, two = np.full(len(context), none, np.uint32), np.full(len(context), none, np.uint32)
         one[1:], two[2:] = context[:-1], context[:-2]
-        one[starts], two[starts] = END, END
+        one[starts], two[starts] = none, none
         after = starts[starts + 1 < len(context)] + 1
-        two[after] = END
+        two[after] = none
         return one * _P1, (one * _P3 + two + np.uint32(7)) * _P2, (two + np.uint32(500_000)) * _P1
 
     @staticmethod

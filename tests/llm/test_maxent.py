@@ -85,7 +85,7 @@ def test_scores_equal_a_plain_sum_over_tokens(spark, monkeypatch):
     rows = [(i, " ".join(f"t{int(rng.expovariate(0.004))}" for _ in range(rng.randint(0, 90)))) for i in range(300)] + [(301, "q" * 200 + " t1 " + "q" * 200), (302, None)]
     train = Counter(w for d, t in rows if not held(d) for w in tokens(t))
     ends = train.pop(None)
-    order = [w for w, _ in sorted(train.items(), key=lambda x: (-x[1], x[0].encode()))]
+    order = [w for w, _ in sorted(train.items(), key=lambda x: (-x[1], maxent.short(x[0].encode())))]
     # The head ends at the last step of a log scale that fits in whole.
     step = {w: math.floor(math.log2(c) * 64) for w, c in train.items()}
     fits = [s for s in sorted(set(step.values())) if sum(x >= s for x in step.values()) <= maxent.HEAD]
@@ -104,7 +104,7 @@ def test_scores_equal_a_plain_sum_over_tokens(spark, monkeypatch):
     m32 = 2**32 - 1
 
     def log10(text):
-        total, one, two = 0.0, end, end
+        total, one, two = 0.0, far + end, far + end
         for w in tokens(text):
             o = outcome(w)
             c, m = divmod(o, maxent.MEMBERS)
@@ -115,7 +115,7 @@ def test_scores_equal_a_plain_sum_over_tokens(spark, monkeypatch):
             total += (zc[c] - np.log(np.exp(zc).sum()) + zm[m] - np.log(np.exp(zm).sum())) / math.log(10)
             if w is not None and w not in own:
                 total += math.log10((train[w] + 0.5) / (n[o] + 0.5 * (kinds[o] + 1)))
-            one, two = (end if w is None else place.get(w, far + o)), one
+            one, two = place.get(w, far + o), one
         return total
 
     df = spark.createDataFrame([(d, t, 0.0, "w", 1) for d, t in rows], SCHEMA).repartition(3)
