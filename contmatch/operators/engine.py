@@ -12,12 +12,13 @@ from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import Window as W
 
 from contmatch.operators import dual as dual_
 from contmatch.operators import enumerate as enum_
 from contmatch.operators import gindex, lindex
 from contmatch.operators.graph import PropertyGraph
-from contmatch.operators.updates import apply, clean, lifetimes
+from contmatch.operators.updates import apply, clean, lifetimes, net
 from contmatch.plans.order import ORDERS
 from contmatch.plans.query import Orbit, QueryGraph, orbits
 from contmatch.storage import written
@@ -108,8 +109,9 @@ class Prepared:
 
 
 def prepare(g: PropertyGraph, u: DataFrame, q: QueryGraph, plan: MatchPlan, filter: str = "nlf", ops: str = "+-", index: gindex.GlobalIndex | None = None) -> Prepared:
+    """index: that of g, kept from batch to batch; without one it is built from all edges."""
     u = written(clean(g, u), "updates")
-    index = index or gindex.build(lifetimes(g, u), g.vertices, q, filter)
+    index = gindex.changes(index, g, u, q, filter, during=True).on(index) if index else gindex.build(lifetimes(g, u), g.vertices, q, filter)
     mine = u if ops == "+-" else u.where(F.col("op") == ops)
     local = lindex.build(mine, g.vertices, index, q, [o.rep for o in plan.orbits], plan.both)
     return Prepared(plan, index, local, local.sizes() if plan.order != "greedy" and q.n > 2 else {})
@@ -127,18 +129,48 @@ def bodies(ready: Prepared, first_k: int | None = None) -> list[dual_.MultiHeade
     return out
 
 
-def match_delta(g: PropertyGraph, u: DataFrame, q: QueryGraph, reduction: bool = True, dual: bool = True, granularity: str = "arc", order: str = "greedy_size", strategy: str = "join", ops: str = "+-", first_k: int | None = None, filter: str = "nlf") -> DataFrame:
+def match_delta(g: PropertyGraph, u: DataFrame, q: QueryGraph, reduction: bool = True, dual: bool = True, granularity: str = "arc", order: str = "greedy_size", strategy: str = "join", ops: str = "+-", first_k: int | None = None, filter: str = "nlf", index: gindex.GlobalIndex | None = None) -> DataFrame:
     """(seq, sign, u0..): the embeddings that each update of the log brings (1) or takes (-1).
 
-    reduction=False begins every search at the updated edge, as earlier methods do. first_k keeps at most as many of
-    each pivot and update before renaming.
+    reduction=False begins every search at the updated edge, as earlier methods do. first_k: at most so many of each
+    update; a search in tasks ends at them. index: the index of g, if it is at hand.
     """
     if not reduction:
         from contmatch.operators.baselines import framework
 
         return framework(g, u, q, filter)
-    ready = prepare(g, u, q, plan_of(q, dual, granularity, order, strategy), filter, ops)
-    return reduce(DataFrame.unionAll, [m.expand() for m in bodies(ready, first_k)])
+    ready = prepare(g, u, q, plan_of(q, dual, granularity, order, strategy), filter, ops, index)
+    rows = reduce(DataFrame.unionAll, [m.expand() for m in bodies(ready, first_k)])
+    return limited(rows, q, first_k) if first_k else rows
+
+
+def limited(rows: DataFrame, q: QueryGraph, k: int) -> DataFrame:
+    """At most k embeddings of each update; its searches have given at most k each."""
+    w = W.partitionBy("seq", "sign").orderBy(*columns(q))
+    return rows.withColumn("__k", F.row_number().over(w)).where(F.col("__k") <= k).drop("__k")
+
+
+class Registered:
+    """A pattern watched over batches of updates: the graph and its index live on from one batch to the next.
+
+    A batch tests the ends of its updates again and lays their candidates and arcs over the index; graph and index are
+    scanned against tables of the batch's size. Once in `settle` batches the layers are written as one table.
+    """
+
+    def __init__(self, g: PropertyGraph, q: QueryGraph, filter: str = "nlf", settle: int = 8, **how) -> None:
+        self.g, self.q, self.filter, self.settle, self.how, self.batches = g, q, filter, settle, how, 0
+        self.index = gindex.build(g.lives(), g.vertices, q, filter)
+
+    def batch(self, u: DataFrame) -> DataFrame:
+        """The delta of a log, which continues those before it."""
+        u = written(clean(self.g, u), "updates")
+        delta = match_delta(self.g, u, self.q, filter=self.filter, index=self.index, **self.how)
+        self.index = gindex.changes(self.index, self.g, u, self.q, self.filter).on(self.index)
+        self.g = PropertyGraph(self.g.vertices, net(self.g.edges, u))
+        self.batches += 1
+        if self.batches % self.settle == 0:
+            self.index, self.g = self.index.stored(), PropertyGraph(self.g.vertices, written(self.g.edges, "edges"))
+        return delta
 
 
 def match_many(g: PropertyGraph, u: DataFrame, queries: dict[str, QueryGraph], **how) -> DataFrame:

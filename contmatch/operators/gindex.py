@@ -17,7 +17,7 @@ from pyspark.sql import functions as F
 from contmatch.operators.graph import FOREVER, PropertyGraph, both_ways, labelled
 from contmatch.operators.updates import lifetimes
 from contmatch.plans.query import QueryGraph
-from contmatch.storage import small, written
+from contmatch.storage import sent, small, written
 
 
 def live_arcs(lives: DataFrame, vertices: DataFrame) -> DataFrame:
@@ -143,6 +143,9 @@ class GlobalIndex:
     def sizes(self) -> DataFrame:
         return self.cand.groupBy("u").agg(F.count("*").alias("n"))
 
+    def stored(self) -> GlobalIndex:
+        return GlobalIndex(written(self.cand.select("u", "v"), "cand"), written(self.iarc, "iarc"), self.version)
+
     def save(self, path: str) -> None:
         """A version is a folder of its own; the pointer to it is written last."""
         self.cand.write.mode("overwrite").parquet(f"{path}/v{self.version}/cand")
@@ -166,28 +169,63 @@ def build(lives: DataFrame, vertices: DataFrame, q: QueryGraph, filter: str = "n
     return GlobalIndex(cand, written(iarc, "iarc") if store else iarc)
 
 
-def _touched(u: DataFrame) -> DataFrame:
-    return u.select(F.explode(F.array("src", "dst")).alias("v")).distinct()
+@dataclass(frozen=True)
+class Change:
+    """What a log does to an index: vertices that were tested again, their candidate rows, and all arcs that they have."""
+
+    ends: DataFrame
+    cand: DataFrame
+    iarc: DataFrame
+
+    def on(self, index: GlobalIndex) -> GlobalIndex:
+        """The index with the change laid over it: a plan, in which the index meets a table of the log's size."""
+        ends = sent(self.ends)
+        cand = index.cand.join(ends, "v", "left_anti").select("u", "v").unionByName(self.cand)
+        other = self.ends.withColumnRenamed("v", "x")
+        kept = index.iarc.join(ends, "v", "left_anti").join(sent(other), "x", "left_anti").select("u", "w", "v", "x", "born", "died")
+        return GlobalIndex(cand, kept.unionByName(self.iarc), index.version + 1)
 
+    def save(self, path: str) -> None:
+        for name in ("ends", "cand", "iarc"):
+            getattr(self, name).write.mode("overwrite").parquet(f"{path}/{name}")
+
+    @classmethod
+    def load(cls, spark: SparkSession, path: str) -> Change:
+        return cls(spark.read.schema("v long").parquet(f"{path}/ends"), spark.read.schema("u int, v long").parquet(f"{path}/cand"), spark.read.schema(IARC).parquet(f"{path}/iarc"))
+
+
+IARC = "u int, w int, v long, x long, born long, died long"
 
-def refresh(index: GlobalIndex, before: PropertyGraph, u: DataFrame, q: QueryGraph, filter: str = "nlf") -> GlobalIndex:
-    """The index after the clean log u: only the ends of updated edges are tested again, only their arcs change.
 
-    Insertions promote ends and bring arcs, deletions demote ends and take arcs; both are the same difference here.
+def changes(index: GlobalIndex, before: PropertyGraph, u: DataFrame, q: QueryGraph, filter: str = "nlf", during: bool = False) -> Change:
+    """What the clean, stored log u does to the index of the graph before it: the index of the graph after it, or with
+    during the index of every edge alive at any time of the log, with lives.
+
+    Only the ends of updated edges are tested again. The edges, the vertices and the index are scanned and meet tables of
+    the log's size; they are not sorted or dealt anew. Insertions promote ends and bring arcs, deletions demote ends and
+    take arcs; both are the same difference here.
     """
     if filter not in ("label", "nlf"):
         raise ValueError("only filters that look at a vertex's own neighbours are maintained")
-    after = PropertyGraph(before.vertices, written(lifetimes(before, u).where(f"died = {FOREVER}").select("src", "dst", "elabel"), "edges"))
-    ends = written(_touched(u), "ends")
-    arcs = live_arcs(after.lives(), after.vertices)
-    near = arcs.join(ends, "v", "left_semi")
-    fresh = candidates(near, after.vertices.join(ends, "v", "left_semi"), q, filter)
-    cand = written(index.cand.join(ends, "v", "left_anti").select("u", "v").unionByName(fresh.select("u", "v")), "cand")
-    # Arcs with an end that was tested again are made anew; all others stay.
-    kept = index.iarc.join(ends, "v", "left_anti").join(ends.withColumnRenamed("v", "x"), "x", "left_anti").select("u", "w", "v", "x", "born", "died")
-    flip = near.select(F.col("x").alias("v"), F.col("v").alias("x"), F.col("xlabel").alias("vlabel"), F.col("vlabel").alias("xlabel"), "elabel", "born", "died")
-    again = between(near.unionByName(flip, allowMissingColumns=True).distinct(), cand, q)
-    return GlobalIndex(cand, written(kept.unionByName(again), "iarc"), index.version + 1)
+    ends = written(u.select(F.explode(F.array("src", "dst")).alias("v")).distinct(), "ends")
+    keys = sent(ends)
+    one, two = (keys.select(F.col("v").alias(c), F.lit(True).alias(f"has_{c}")) for c in ("src", "dst"))
+    touching = before.edges.join(one, "src", "left").join(two, "dst", "left").where("has_src or has_dst").select("src", "dst", "elabel")
+    lives = lifetimes(PropertyGraph(before.vertices, written(touching, "touching")), u)
+    if not during:
+        lives = lives.where(f"died = {FOREVER}").withColumn("born", F.lit(0).cast("long"))
+    lives = written(lives, "lives")
+    seen = written(lives.select(F.explode(F.array("src", "dst")).alias("v")).union(ends).distinct(), "seen")
+    vertices = written(before.vertices.join(sent(seen), "v", "left_semi"), "vertices")
+    near = written(live_arcs(lives, vertices), "near")
+    fresh = written(candidates(near.join(keys, "v", "left_semi"), vertices.join(keys, "v", "left_semi"), q, filter).select("u", "v"), "fresh")
+    other = index.cand.join(sent(seen), "v", "left_semi").join(keys, "v", "left_anti").select("u", "v")
+    return Change(ends, fresh, written(between(near, fresh.unionByName(other), q), "iarc"))
+
+
+def refresh(index: GlobalIndex, before: PropertyGraph, u: DataFrame, q: QueryGraph, filter: str = "nlf") -> GlobalIndex:
+    """The index after the clean log u."""
+    return changes(index, before, written(u, "log"), q, filter).on(index)
 
 
 def incomplete(index: GlobalIndex, embeddings: DataFrame, q: QueryGraph) -> DataFrame:

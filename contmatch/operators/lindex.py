@@ -20,7 +20,7 @@ from contmatch.operators.gindex import GlobalIndex
 from contmatch.operators.updates import oriented
 from contmatch.plans.order import delta_sequence, remote_sequence
 from contmatch.plans.query import Arc, QueryGraph
-from contmatch.storage import small, written
+from contmatch.storage import sent, small, written
 
 #: An arc lives strictly around the update of a seed.
 AROUND = "born < shiftright(sid, 1) and died > shiftright(sid, 1)"
@@ -105,7 +105,9 @@ def build(u: DataFrame, vertices: DataFrame, index: GlobalIndex, q: QueryGraph,
 
     delta: where the pruning order's sizes come from: 'batch' counts them, 'none' takes the query's order.
     """
-    stored = written(all_seeds(u, vertices, index, q, arcs, both), "seeds")
+    ends = written(u.select(F.explode(F.array("src", "dst")).alias("v")).distinct(), "ends")
+    own = written(vertices.join(sent(ends), "v", "left_semi"), "labels")
+    stored = written(all_seeds(u, own, index, q, arcs, both), "seeds")
     spark = u.sparkSession
     if q.n == 2:
         return LocalIndex(stored, small(spark, [], "p int, sid long, u int, v long"), small(spark, [], "p int, sid long, u int, w int, v long, x long"))

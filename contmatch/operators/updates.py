@@ -15,7 +15,7 @@ from pyspark.sql import Window as W
 
 from contmatch.operators.graph import FOREVER, PropertyGraph, both_ways, labelled
 from contmatch.plans.query import QueryGraph
-from contmatch.storage import numbered, small, written
+from contmatch.storage import numbered, sent, small, written
 
 #: One edge in ten, the same in every engine.
 SAMPLE = "((src * 31 + dst * 17) % 101) % 10 = 0"
@@ -33,18 +33,23 @@ def split_base(g: PropertyGraph, u: DataFrame) -> PropertyGraph:
 
 
 def mixed_stream(g: PropertyGraph) -> DataFrame:
-    """Insertions of the sample; every third edge is deleted later, every ninth inserted again after that."""
-    s = sample_stream(g)
+    """Insertions of the sample; every third edge is deleted later, every ninth inserted again after that.
+
+    With n insertions, the update after s is s + n, and the one after that s + 2 n.
+    """
+    s = written(sample_stream(g), "sample")
+    n = s.count()
     first = s.select("seq", "op", "src", "dst", "elabel")
-    gone = s.where("seq % 3 = 0").select((F.col("seq") + 1_000_000).alias("seq"), F.lit("-").alias("op"), "src", "dst", "elabel")
-    again = s.where("seq % 9 = 0").select((F.col("seq") + 2_000_000).alias("seq"), F.lit("+").alias("op"), "src", "dst", "elabel")
+    gone = s.where("seq % 3 = 0").select((F.col("seq") + n).alias("seq"), F.lit("-").alias("op"), "src", "dst", "elabel")
+    again = s.where("seq % 9 = 0").select((F.col("seq") + 2 * n).alias("seq"), F.lit("+").alias("op"), "src", "dst", "elabel")
     return first.unionByName(gone).unionByName(again)
 
 
 def clean(g: PropertyGraph, u: DataFrame) -> DataFrame:
     """u without loops and without updates that change nothing: inserting a present edge, deleting an absent one."""
-    tidy = u.where("src <> dst").withColumns({"a": F.least("src", "dst"), "b": F.greatest("src", "dst")}).drop("src", "dst").withColumnsRenamed({"a": "src", "b": "dst"})
-    base = g.edges.select("src", "dst", F.lit(1).alias("here"))
+    tidy = written(u, "log").where("src <> dst").withColumns({"a": F.least("src", "dst"), "b": F.greatest("src", "dst")}).drop("src", "dst").withColumnsRenamed({"a": "src", "b": "dst"})
+    pairs = written(tidy.select("src", "dst").distinct(), "pairs")
+    base = g.edges.join(sent(pairs), ["src", "dst"], "left_semi").select("src", "dst", F.lit(1).alias("here"))
     w = W.partitionBy("src", "dst").orderBy("seq")
     state = tidy.join(base, ["src", "dst"], "left").withColumn("before", F.coalesce(F.lag("op").over(w), F.when(F.col("here").isNotNull(), "+").otherwise("-")))
     return state.where("op <> before").select("seq", "op", "src", "dst", "elabel")
@@ -73,7 +78,8 @@ def apply(g: PropertyGraph, u: DataFrame) -> PropertyGraph:
 def net(edges: DataFrame, logs: DataFrame) -> DataFrame:
     """edges after clean logs, by the last update of each edge: the edges meet a table of the logs' size only."""
     last = logs.groupBy("src", "dst").agg(F.max_by(F.struct("op", "elabel"), "seq").alias("last")).select("src", "dst", "last.op", "last.elabel")
-    kept = edges.join(last.select("src", "dst"), ["src", "dst"], "left_anti").select("src", "dst", "elabel")
+    last = written(last, "last")
+    kept = edges.join(sent(last.select("src", "dst")), ["src", "dst"], "left_anti").select("src", "dst", "elabel")
     return kept.unionByName(last.where("op = '+'").select("src", "dst", "elabel"))
 
 

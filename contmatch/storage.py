@@ -60,6 +60,15 @@ def written(df: DataFrame, tag: str = "part") -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+#: Rows of keys that are sent to every task; more keys go by a shuffle.
+SENT = 1 << 20
+
+
+def sent(keys: DataFrame) -> DataFrame:
+    """A stored table of keys for a join with a far larger table: broadcast while it has at most SENT rows."""
+    return F.broadcast(keys) if keys.count() <= SENT else keys
+
+
 def ranges(df: DataFrame, rows: int = 1 << 20) -> int:
     """Ranges to sort df by: the session's number of shuffle partitions, or more where each would hold over `rows` rows."""
     return max(int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")), -(-df.count() // rows))

@@ -109,8 +109,9 @@ def test_replay_and_first_k(spark):
     g, u = frames(spark, labels, edges, log[:4])
     want, _ = brute_delta(labels, edges, log[:4], q)
     assert got(engine.replay(g, u, q)) == want
-    some = got(engine.match_delta(g, u, q, first_k=1, strategy="task"))
-    assert all(k in want for k in some) and {k[:2] for k in some} == {k[:2] for k in want}
+    for k, strategy in ((1, "task"), (2, "task"), (4, "join")):
+        some, most = got(engine.match_delta(g, u, q, first_k=k, strategy=strategy)), Counter(x[:2] for x in want)
+        assert all(x in want for x in some) and Counter(x[:2] for x in some) == {x: min(k, n) for x, n in most.items()}
 
 
 @pytest.mark.parametrize("name", ["tail"])

@@ -4,7 +4,7 @@ from collections import Counter
 
 from pyspark.sql import functions as F
 
-from contmatch.operators import engine
+from contmatch.operators import engine, gindex
 from contmatch.operators.updates import around, clean, net
 from contmatch.plans.query import FIXTURES
 from contmatch.streaming.stream import Matcher
@@ -47,3 +47,44 @@ def test_batches_of_files(spark, tmp_path):
     drop = lambda c: Counter({k[1:]: sum(n for j, n in c.items() if j[1:] == k[1:]) for k in c})
     assert drop(got(m.deltas())) == drop(want)
     assert {(r.src, r.dst): r.elabel for r in m.graph(3).edges.collect()} == after
+
+
+def test_late_rows_are_kept_and_replayed(spark, tmp_path):
+    q = QUERIES["edge"]
+    g, _ = frames(spark, {v: 0 for v in range(6)}, {(0, 1): 0}, [(1, "+", 0, 1, 0)])
+    log = "op string, src long, dst long, elabel int, ts string"
+    rows = lambda *r: spark.createDataFrame(list(r), log).withColumn("ts", F.col("ts").cast("timestamp"))
+    m = Matcher(spark, g, q, str(tmp_path / "state"))
+    m.take(rows(("+", 1, 2, 0, "2024-01-01 10:00:00")), 0)
+    m.take(rows(("+", 2, 3, 0, "2024-01-01 09:55:00"), ("+", 3, 4, 0, "2024-01-01 09:00:00")), 1)
+    assert m.deltas().count() == 4
+    m.replay(2)
+    assert sorted({(min(r.u0, r.u1), max(r.u0, r.u1)) for r in m.deltas().collect()}) == [(1, 2), (2, 3), (3, 4)]
+    assert m.graph(3).edges.count() == 4
+
+
+def test_batches_with_a_live_index(spark):
+    """Mixed batches one after another on one maintained graph and index equal permutation search; each batch's end too."""
+    for name, seed in (("tail", 11), ("labels", 4)):
+        q, (labels, edges, log) = QUERIES[name], case(seed)
+        g, u = frames(spark, labels, edges, log)
+        r = engine.Registered(g, q, settle=2)
+        out = Counter()
+        for lo, hi in ((0, 5), (5, 9), (9, 20)):
+            out += got(r.batch(u.where(f"seq > {lo} and seq <= {hi}")))
+        want, after = brute_delta(labels, edges, log, q)
+        assert out == want
+        assert {(x.src, x.dst): x.elabel for x in r.g.edges.collect()} == after
+        fresh = gindex.build(r.g.lives(), g.vertices, q)
+        assert got(r.index.cand.select("u", "v")) == got(fresh.cand.select("u", "v"))
+        assert got(r.index.iarc) == got(fresh.iarc)
+
+
+def test_a_batch_does_not_deal_out_the_graph(spark):
+    """Edges, index arcs and candidates of the kept state meet small tables: no exchange lies over their scans."""
+    labels, edges, log = case(11)
+    g, u = frames(spark, labels, edges, log)
+    q = QUERIES["tail"]
+    index = gindex.build(g.lives(), g.vertices, q)
+    plan = gindex.changes(index, g, u.limit(3), q).on(index).iarc._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan
