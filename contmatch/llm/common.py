@@ -31,6 +31,17 @@ def arrow_map(df: DataFrame, make: Callable[[], Callable[[pa.RecordBatch], pa.Re
     return df.mapInArrow(run, schema)
 
 
+#: Rows that are held as Python objects at a time.
+SLICE = 256
+
+
+def sliced(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Batches of at most SLICE rows, so that long texts do not add up."""
+    for b in batches:
+        for i in range(0, b.num_rows, SLICE):
+            yield b.slice(i, SLICE)
+
+
 def let(value, body):
     """Bind value once inside an expression: body(value) without evaluating value again for each use."""
     return F.transform(F.array(value), body).getItem(0)

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from contmatch.llm.common import documents, fresh, shared_dir, texts, written
+from contmatch.llm.common import documents, fresh, shared_dir, sliced, texts, written
 
 #: Filters are sent to the tasks up to this many bytes in all.
 FILTER_BYTES = 64 << 20
@@ -173,7 +173,7 @@ def postings(docs: DataFrame, min_chars: int = 20, known: dict[int, bytes] | Non
 
     def run(batches):
         sieve = None
-        for b in batches:
+        for b in sliced(batches):
             if sent is not None and sieve is None:
                 sieve = ShardedFilter(sent.value, shards)
             ids, keys, counts = b.column("doc_id"), [], []
@@ -225,7 +225,7 @@ def apply_decisions(docs: DataFrame, lost: DataFrame, min_chars: int = 20) -> tu
     schema = T.StructType([*docs.schema.fields, *(T.StructField(c, t) for c, t in zip(more, (T.StringType(), T.LongType(), T.LongType()), strict=True))])
 
     def run(batches):
-        for b in batches:
+        for b in sliced(batches):
             kept, n, dropped = [], [], []
             for text, keys in zip(texts(b), b.column(keys_).to_pylist(), strict=True):
                 lines = text.split(b"\n")

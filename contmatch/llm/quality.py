@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from contmatch.llm.common import documents, fresh, texts
+from contmatch.llm.common import documents, fresh, sliced, texts
 
 BITS = 18
 #: The most labelled documents that training takes.
@@ -47,7 +47,7 @@ def shape(word: bytes) -> bytes:
 class Features:
     """Hashes of words and shapes, kept for a worker's life in a table of bounded size."""
 
-    def __init__(self, most: int = 400_000) -> None:
+    def __init__(self, most: int = 200_000) -> None:
         self.most, self.kept = most, {}
 
     def _hash(self, word: bytes) -> tuple[int, int]:
@@ -143,7 +143,7 @@ def scored(docs: DataFrame, weights: np.ndarray) -> tuple[DataFrame, str]:
 
     def run(batches):
         w, features = sent.value.astype(np.float64), worker_features()
-        for b in batches:
+        for b in sliced(batches):
             out = []
             for text in texts(b):
                 grams, buckets = features.of(text)
