@@ -36,8 +36,8 @@ from contmatch.llm.common import arrow_map, documents, fresh, ranges, shared_dir
 from contmatch.llm.pieces import tokenizer_path
 
 END = 0
-#: Cuts that a worker keeps, and the longest worth keeping.
-KEPT, KEPT_CHARS = 300_000, 48
+#: Cuts in a table, of which a worker keeps two for each lead, and the longest worth keeping.
+KEPT, KEPT_CHARS = 150_000, 48
 ROW_GROUP, PAGE = 16 << 20, 64 << 10
 #: Rows that a range is meant to hold.
 RANGE_ROWS = 1 << 19
@@ -47,17 +47,22 @@ _inner, _outer = re.compile(r" (?=\S)").split, re.compile(r" (?!\S)").search
 
 
 class Cuts(dict):
-    """Ids of cuts as bytes, found when first asked for; lead is what stands before each key."""
+    """Ids of cuts as bytes, found when first asked for; lead is what stands before each key.
+
+    A full table becomes the old one, from which cuts that are asked for again come back: frequent cuts are found once.
+    """
 
     def __init__(self, coder: CutEncoder, lead: str) -> None:
-        self.coder, self.lead = coder, lead
+        self.coder, self.lead, self.old = coder, lead, {}
 
     def __missing__(self, cut: str) -> bytes:
         if "\n" in cut and (lines := self.coder.lines(self, cut)) is not None:
             return lines
-        ids = self.coder.one(self.lead + cut)
+        if (ids := self.old.get(cut)) is None:
+            ids = self.coder.one(self.lead + cut)
         if len(cut) <= KEPT_CHARS:
             if len(self) >= KEPT:
+                self.old = dict(self)
                 self.clear()
             self[cut] = ids
         return ids
@@ -140,7 +145,7 @@ def write_tokens(docs: DataFrame, folder: str, path: str, end: int = END, dictio
     (
         ranged.mapInArrow(run, FILES)
         .write.option("parquet.enable.dictionary", str(dictionary).lower()).option("parquet.writer.version", "v1" if dictionary else "v2")
-        .option("parquet.block.size", ROW_GROUP).option("parquet.page.size", PAGE).option("compression", "zstd")
+        .option("parquet.compression.codec.zstd.level", "1").option("parquet.block.size", ROW_GROUP).option("parquet.page.size", PAGE).option("compression", "zstd")
         .parquet(folder)
     )
 
