@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import threading
 import time
+import uuid
 from collections.abc import Callable
 from dataclasses import dataclass
 from functools import reduce
@@ -11,10 +13,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from contmatch.operators import baselines, engine, gindex
+from contmatch.operators import baselines, engine, gindex, lindex
 from contmatch.operators import enumerate as enum_
 from contmatch.operators.graph import PropertyGraph
-from contmatch.operators.updates import clean, lifetimes, relevant
+from contmatch.operators.updates import apply, clean, lifetimes, relevant
 from contmatch.plans.query import QueryGraph, automorphisms, orbits
 from contmatch.storage import written
 
@@ -42,29 +44,66 @@ class Run:
         return self.processed >= self.total
 
 
-def run_with_budget(spark: SparkSession, method: str, run: Callable[[DataFrame], DataFrame], query_id: str, u: DataFrame, rel: DataFrame, limit_s: float = 60.0, chunks: int = 4) -> Run:
-    """Process the log in ranges of its relevant updates until the time is over; what is done then counts."""
+def within(spark: SparkSession, seconds: float, make: Callable[[], int]) -> int | None:
+    """make(), or None if its Spark jobs are not over in time: they are then cancelled."""
+    sc, group, done, late = spark.sparkContext, f"budget-{uuid.uuid4().hex}", threading.Event(), threading.Event()
+
+    def watch() -> None:
+        if not done.wait(max(0.0, seconds)):
+            late.set()
+            while not done.wait(0.05):  # a plan may begin further jobs
+                sc.cancelJobGroup(group)
+
+    before = {k: sc.getLocalProperty(k) for k in ("spark.jobGroup.id", "spark.job.description", "spark.job.interruptOnCancel")}
+    watcher = threading.Thread(target=watch, daemon=True)
+    sc.setJobGroup(group, "run with a time limit", True)
+    watcher.start()
+    try:
+        out = make()
+    except Exception:
+        if not late.is_set():
+            raise
+        out = None
+    finally:
+        done.set()
+        watcher.join()
+        for k, v in before.items():
+            sc.setLocalProperty(k, v)
+    return None if late.is_set() else out
+
+
+def run_with_budget(spark: SparkSession, method: str, run: Callable[[PropertyGraph, DataFrame], DataFrame], query_id: str, g: PropertyGraph, u: DataFrame, rel: DataFrame, limit_s: float = 60.0, chunks: int = 4) -> Run:
+    """Process the log in ranges of its numbers until the time is over; the ranges done until then count.
+
+    Each range runs on the graph that the ranges before it leave; bringing the graph there is not part of the time.
+    """
     bounds = rel.agg(F.count("*").alias("n"), F.min("seq").alias("lo"), F.max("seq").alias("hi")).first()
-    began, results, processed = time.perf_counter(), 0, 0
+    took, results, processed = 0.0, 0, 0
     if not bounds.n:
         return Run(query_id, method, 0.0, 0, 0, 0)
     step = (bounds.hi - bounds.lo + chunks) // chunks
     for i in range(chunks):
-        lo, hi = bounds.lo + i * step, bounds.lo + (i + 1) * step
-        part = run(u.where((F.col("seq") >= lo) & (F.col("seq") < hi)))
-        results += part.count()
-        processed += rel.where((F.col("seq") >= lo) & (F.col("seq") < hi)).count()
-        if time.perf_counter() - began > limit_s:
+        lo, hi = (bounds.lo + i * step if i else None), (bounds.lo + (i + 1) * step if i < chunks - 1 else None)
+        mine = (F.lit(True) if lo is None else F.col("seq") >= lo) & (F.lit(True) if hi is None else F.col("seq") < hi)
+        part = written(u.where(mine), "range")
+        began = time.perf_counter()
+        n = within(spark, limit_s - took, lambda part=part, g=g: run(g, part).count())
+        took += time.perf_counter() - began
+        if n is None:
             break
-    return Run(query_id, method, time.perf_counter() - began, results, processed, bounds.n)
+        results += n
+        processed += rel.where(mine).count()
+        if hi is not None:
+            g = apply(g, clean(g, part)).stored()
+    return Run(query_id, method, took, results, processed, bounds.n)
 
 
-def compare(g: PropertyGraph, u: DataFrame, queries: dict[str, QueryGraph], methods: dict[str, Callable], limit_s: float = 60.0, chunks: int = 1) -> list[Run]:
+def compare(g: PropertyGraph, u: DataFrame, queries: dict[str, QueryGraph], methods: dict[str, Callable], limit_s: float = 60.0, chunks: int = 4) -> list[Run]:
     """Each method on each pattern, over the relevant updates of one log."""
     out = []
     for query_id, q in queries.items():
         rel = written(relevant(u, q, g.vertices), "relevant")
-        out += [run_with_budget(u.sparkSession, k, lambda part, f=f, q=q: f(g, part, q), query_id, u, rel, limit_s, chunks) for k, f in methods.items()]
+        out += [run_with_budget(u.sparkSession, k, lambda before, part, f=f, q=q: f(before, part, q), query_id, g, u, rel, limit_s, chunks) for k, f in methods.items()]
     return out
 
 
@@ -129,19 +168,26 @@ def results_per_update(delta: DataFrame) -> DataFrame:
 
 
 def breakdown(g: PropertyGraph, u: DataFrame, q: QueryGraph) -> dict[str, float]:
-    """Seconds per relevant update of the global index, the local index and the enumeration; response is to one result."""
+    """Seconds per relevant update to bring the kept index up to date, to cut the local index, and to enumerate; and to
+    have one result of each update, by searches that end there."""
     u = written(clean(g, u), "updates")
     n = max(1, relevant(u, q, g.vertices).count())
-    began = time.perf_counter()
-    index = gindex.build(lifetimes(g, u), g.vertices, q)
+    index = gindex.build(g.lives(), g.vertices, q)
+    t0 = time.perf_counter()
+    gindex.changes(index, g, u, q)
     t1 = time.perf_counter()
-    ready = engine.prepare(g, u, q, engine.plan_of(q), index=index)
+    now = gindex.changes(index, g, u, q, during=True).on(index)
     t2 = time.perf_counter()
-    reduce(DataFrame.unionAll, [m.expand() for m in engine.bodies(ready)]).count()
+    plan = engine.plan_of(q)
+    local = lindex.build(u, g.vertices, now, q, [o.rep for o in plan.orbits])
+    ready = engine.Prepared(plan, now, local, local.sizes() if q.n > 2 else {})
     t3 = time.perf_counter()
-    reduce(DataFrame.unionAll, [m.expand() for m in engine.bodies(ready, first_k=1)]).count()
+    reduce(DataFrame.unionAll, [m.expand() for m in engine.bodies(ready)]).count()
     t4 = time.perf_counter()
-    return {"global_index": (t1 - began) / n, "local_index": (t2 - t1) / n, "enumeration": (t3 - t2) / n, "response": (t2 - began + t4 - t3) / n}
+    first = engine.Prepared(engine.plan_of(q, strategy="task"), now, local, ready.sizes)
+    engine.limited(reduce(DataFrame.unionAll, [m.expand() for m in engine.bodies(first, first_k=1)]), q, 1).count()
+    t5 = time.perf_counter()
+    return {"index_update": (t1 - t0) / n, "local_index": (t3 - t2) / n, "enumeration": (t4 - t3) / n, "response": (t3 - t1 + t5 - t4) / n}
 
 
 def dual_speedup(g: PropertyGraph, u: DataFrame, q: QueryGraph) -> float:

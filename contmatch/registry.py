@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 from contmatch.functions import measures
 from contmatch.operators import baselines, engine, gindex, lindex, updates
 from contmatch.operators.graph import FOREVER, PropertyGraph
+from contmatch.plans.order import pivot_first
 from contmatch.plans.query import FIXTURES, QueryGraph, automorphisms, orbits
 from contmatch.sources import workloads
 from contmatch.storage import written
@@ -94,8 +95,8 @@ register("w1_nlf", f"with {W1}, {ARCS} select v, elabel, xlabel, count(*) as cnt
 NUMBERED = f"n as (select row_number() over (order by src, dst) as seq, src, dst, elabel from e where {SAMPLE})"
 MIXED = f"""{NUMBERED}, l as (
   select src, dst, elabel, 0::bigint as born, {FOREVER}::bigint as died from e where not ({SAMPLE})
-  union all select src, dst, elabel, seq, case when seq % 3 = 0 then seq + 1000000 else {FOREVER} end from n
-  union all select src, dst, elabel, seq + 2000000, {FOREVER} from n where seq % 9 = 0)"""
+  union all select src, dst, elabel, seq, case when seq % 3 = 0 then seq + (select count(*) from n) else {FOREVER} end from n
+  union all select src, dst, elabel, seq + 2 * (select count(*) from n), {FOREVER} from n where seq % 9 = 0)"""
 INSERT = f"{NUMBERED}, l as (select e.src, e.dst, e.elabel, coalesce(seq, 0) as born, {FOREVER}::bigint as died from e left join n on n.src = e.src and n.dst = e.dst)"
 DELETE = f"{NUMBERED}, l as (select e.src, e.dst, e.elabel, 0::bigint as born, coalesce(seq, {FOREVER}) as died from e left join n on n.src = e.src and n.dst = e.dst)"
 LIVES = {"insert": INSERT, "delete": DELETE, "mixed": MIXED}
@@ -105,29 +106,36 @@ register("stream_sample", f"with {W1}, {NUMBERED} select seq, '+' as op, src, ds
 register("stream_base", f"with {W1} select src, dst, elabel from e where not ({SAMPLE})")(lambda s, d: stream(s, d, "insert")[0].edges)
 register("lifetimes", f"with {W1}, {MIXED} select src, dst, elabel, born, died from l")(lambda s, d: updates.lifetimes(*stream(s, d, "mixed")))
 register("graph_after_stream", f"with {W1}, {MIXED} select src, dst, elabel from l where died = {FOREVER}")(lambda s, d: updates.apply(*stream(s, d, "mixed")).edges)
-register("graph_as_of", f"with {W1}, {MIXED} select src, dst, elabel from l where born <= 1000006 and died > 1000006")(lambda s, d: updates.as_of(updates.lifetimes(*stream(s, d, "mixed")), 1_000_006))
+
+
+@register("graph_as_of", f"with {W1}, {MIXED}, t as (select count(*) + 6 as moment from n) select src, dst, elabel from l, t where born <= moment and died > moment")
+def graph_as_of(spark, sf_dir):
+    """The edges just after the second deletion of the mixed stream."""
+    g, u = stream(spark, sf_dir, "mixed")
+    return updates.as_of(updates.lifetimes(g, u), u.where("op = '-'").agg(F.min("seq")).first()[0] + 3)
 
 
 @register("noop_removal", f"""with {W1}, {NUMBERED} select seq, '+' as op, src, dst, elabel from n""")
 def noop_removal(spark, sf_dir):
     """Every insertion twice and a deletion of an edge that is gone: only the first insertions stay."""
     g, u = stream(spark, sf_dir, "insert")
-    again = u.withColumn("seq", F.col("seq") + 10_000_000)
-    absent = g.vertices.select((F.col("v") + 30_000_000).alias("seq"), F.lit("-").alias("op"), F.col("v").alias("src"), (F.col("v") + 10**9).alias("dst"), F.lit(0).alias("elabel"))
+    n, top = u.count(), g.vertices.agg(F.max("v")).first()[0] or 0
+    again = u.withColumn("seq", F.col("seq") + n)
+    absent = g.vertices.select((F.col("v") + 2 * n + 1).alias("seq"), F.lit("-").alias("op"), F.col("v").alias("src"), (F.col("v") + top + 1).alias("dst"), F.lit(0).alias("elabel"))
     return updates.clean(g, u.unionByName(again).unionByName(absent))
 
 
 TAIL = FIXTURES["qtail"]
 
 
-def pivot_sql(q: QueryGraph) -> str:
-    rows = ", ".join(f"({a}, {b}, {q.vlabels[a]}, {q.vlabels[b]})" for a, b in q.arcs())
-    return f"select n.seq, ua::int as ua, ub::int as ub from n join v p on p.v = n.src join v r on r.v = n.dst join (values {rows}) t(ua, ub, la, lb) on la = p.vlabel and lb = r.vlabel"
+def pivot_sql(q: QueryGraph, literal: bool = False) -> str:
+    rows = ", ".join(f"({a}, {b}, {q.vlabels[a]}, {q.vlabels[b]}, {'null' if literal or q.elabel[a, b] is None else q.elabel[a, b]}::int)" for a, b in q.arcs())
+    return f"select n.seq, ua::int as ua, ub::int as ub from n join v p on p.v = n.src join v r on r.v = n.dst join (values {rows}) t(ua, ub, la, lb, le) on la = p.vlabel and lb = r.vlabel and coalesce(le = n.elabel, true)"
 
 
 register("pivots", f"with {W1}, {NUMBERED} {pivot_sql(TAIL)}")(lambda s, d: updates.pivots(stream(s, d, "insert")[1], TAIL, workloads.load(s, d).vertices))
 register("relevant_updates", f"with {W1}, {NUMBERED} select distinct seq from ({pivot_sql(TAIL)}) t")(lambda s, d: updates.relevant(stream(s, d, "insert")[1], TAIL, workloads.load(s, d).vertices))
-register("relevant_literal", f"with {W1}, {NUMBERED} select distinct seq from ({pivot_sql(TAIL)}) t")(lambda s, d: updates.relevant(stream(s, d, "insert")[1], TAIL, workloads.load(s, d).vertices, literal=True))
+register("relevant_literal", f"with {W1}, {NUMBERED} select distinct seq from ({pivot_sql(TAIL, literal=True)}) t")(lambda s, d: updates.relevant(stream(s, d, "insert")[1], TAIL, workloads.load(s, d).vertices, literal=True))
 
 # --- the global index -----------------------------------------------------------------------------------------------
 
@@ -150,12 +158,32 @@ def pair_cand_sql(q: QueryGraph, rounds: int = 2) -> str:
     for r in range(rounds):
         each = []
         for u in range(q.n):
-            tests = [f"exists (select 1 from a join c{r} d on d.v = a.x and d.u = {w} where a.v = c.v)" for w in q.neighbours(u)]
-            each.append(f"select c.u, c.v from c{r} c where c.u = {u} and {' and '.join(tests)}")
+            each.append(needs_sql(q, f"c{r}", u, q.neighbours(u)))
         out.append(f"c{r + 1} as ({' union all '.join(each)})")
     return ", ".join(out)
 
 
+def needs_sql(q: QueryGraph, before: str, u: int, needed) -> str:
+    """Candidates of u in a relation with a candidate neighbour for each of the needed query vertices."""
+    fits = lambda w: "" if q.elabel[u, w] is None else f" and a.elabel = {q.elabel[u, w]}"
+    tests = [f"exists (select 1 from a join {before} d on d.v = a.x and d.u = {w} where a.v = c.v{fits(w)})" for w in needed]
+    return f"select c.u, c.v from {before} c where c.u = {u}{''.join(f' and {t}' for t in tests)}"
+
+
+def tree_cand_sql(q: QueryGraph) -> str:
+    """Candidates by the spanning tree from each root; the root with the fewest candidates by label counts."""
+    out, last = [f"c0 as materialized ({label_cand_sql(q)})"], {}
+    for root in range(q.n):
+        before, levels = "c0", gindex.spanning_levels(q, root)
+        for k, step in enumerate([*levels[::-1], *([(c, p) for p, c in arcs] for arcs in levels)]):
+            name = f"t{root}_{k}"
+            out.append(f"{name} as materialized ({' union all '.join(needs_sql(q, before, u, [w for x, w in step if x == u]) for u in range(q.n))})")
+            before = name
+        last[root] = before
+    pick = "(select u from c0 group by u order by count(*), u limit 1)"
+    return f"{', '.join(out)} {' union all '.join(f'select u, v from {t} where {pick} = {root}' for root, t in last.items())}"
+
+
 def built(spark, sf_dir, filter="nlf"):
     g = workloads.load(spark, sf_dir)
     return kept(spark, sf_dir, f"index-{filter}", lambda: gindex.build(g.lives(), g.vertices, TAIL, filter))
@@ -166,7 +194,7 @@ register("cand_nlf", f"with {W1}, {ARCS} {nlf_cand_sql(TAIL)}")(lambda s, d: bui
 W4 = workloads.oracle_ctes("commerce44")
 register("cand_nlf_elabel", f"with {W4}, {ARCS} {nlf_cand_sql(FLAGGED)}")(lambda s, d: gindex.build(workloads.load(s, d, "commerce44").lives(), workloads.load(s, d, "commerce44").vertices, FLAGGED).cand.select("u", "v"))
 register("cand_pair", f"with {W1}, {ARCS}, {pair_cand_sql(TAIL)} select u, v from c2")(lambda s, d: built(s, d, "pair").cand.select("u", "v"))
-register("cand_tree")(lambda s, d: built(s, d, "tree").cand.select("u", "v"))
+register("cand_tree", f"with {W1}, {ARCS}, {tree_cand_sql(TAIL)}")(lambda s, d: built(s, d, "tree").cand.select("u", "v"))
 register("cand_pair_fixpoint")(lambda s, d: gindex.build(workloads.load(s, d).lives(), workloads.load(s, d).vertices, TAIL, "pair", None).cand.select("u", "v"))
 register(
     "cand_sizes",
@@ -176,7 +204,8 @@ register(
 
 def index_arcs_sql(q: QueryGraph) -> str:
     rows = ", ".join(f"({u}, {w})" for u, w in q.arcs())
-    return f"select t.u::int as u, t.w::int as w, a.v, a.x from (values {rows}) t(u, w) join k c on c.u = t.u join a on a.v = c.v join k d on d.u = t.w and d.v = a.x"
+    fits = " or ".join(f"(t.u = {u} and t.w = {w}{'' if q.elabel[u, w] is None else f' and a.elabel = {q.elabel[u, w]}'})" for u, w in q.arcs())
+    return f"select t.u::int as u, t.w::int as w, a.v, a.x from (values {rows}) t(u, w) join k c on c.u = t.u join a on a.v = c.v join k d on d.u = t.w and d.v = a.x where {fits}"
 
 
 register("gindex_arcs", f"with {W1}, {ARCS}, k as ({nlf_cand_sql(TAIL)}) {index_arcs_sql(TAIL)}")(lambda s, d: built(s, d).iarc.select("u", "w", "v", "x"))
@@ -206,11 +235,11 @@ def ready(spark, sf_dir, mode="insert"):
     return kept(spark, sf_dir, f"ready-{mode}", make)
 
 
-SEEDS = f"with {W1}, {INSERT}, {LIVE_ARCS}, k as ({nlf_cand_sql(TAIL)}), s as (select n.seq, n.src as a, n.dst as b from n where exists (select 1 from k where u = 0 and k.v = n.src) and exists (select 1 from k where u = 1 and k.v = n.dst))"
+SEEDS = f"with {W1}, {INSERT}, {LIVE_ARCS}, k as ({nlf_cand_sql(TAIL)}), s as (select n.seq, n.src as a, n.dst as b from n where n.elabel = 0 and exists (select 1 from k where u = 0 and k.v = n.src) and exists (select 1 from k where u = 1 and k.v = n.dst))"
 register("lindex_seed", f"{SEEDS} select seq, a, b from s")(lambda s, d: ready(s, d).local.seeds.where("p = 0").select("seq", "a", "b"))
 
 
-@register("lindex_adjacent", f"{SEEDS} select distinct s.seq, a.x as v from s join a on a.v = s.b and a.born < s.seq and a.x <> s.a join k on k.u = 2 and k.v = a.x")
+@register("lindex_adjacent", f"{SEEDS} select distinct s.seq, a.x as v from s join a on a.v = s.b and a.elabel = 0 and a.born < s.seq and a.x <> s.a join k on k.u = 2 and k.v = a.x")
 def lindex_adjacent(spark, sf_dir):
     """Candidates of the vertex next to the pivot (0, 1), before any pruning."""
     r = ready(spark, sf_dir)
@@ -233,6 +262,9 @@ for name, q in FIXTURES.items():
     register(f"batch_{name}", f"with {W1}, {ARCS} {q.to_sql('a')}")(lambda s, d, q=q: engine.match_batch(workloads.load(s, d), q))
 register("batch_symmetry_tri", f"with {W1}, {ARCS} {FIXTURES['qtri'].to_sql('a', where='e0.v < e0.x and e0.x < e1.x')}")(lambda s, d: engine.match_batch(workloads.load(s, d), FIXTURES["qtri"], symmetry="break"))
 register("batch_count_tail", f"with {W1}, {ARCS} select count(*) as n from ({TAIL.to_sql('a')}) t")(lambda s, d: engine.match_batch(workloads.load(s, d), TAIL, count_only=True))
+register("batch_count_by_label", f"with {W1}, {ARCS} " + " union all ".join(f"select {x}::int as label, count(*) as n from ({QueryGraph.of((x, x, x), ((0, 1), (0, 2), (1, 2))).to_sql('a')}) t" for x in range(6)))(
+    lambda s, d: reduce(DataFrame.unionByName, [engine.match_batch(workloads.load(s, d), QueryGraph.of((x, x, x), ((0, 1), (0, 2), (1, 2))), count_only=True).select(F.lit(x).alias("label"), "n") for x in range(6)])
+)
 register("batch_sql_surface", f"with {W1}, {ARCS} {FIXTURES['qpath3'].to_sql('a')}")(lambda s, d: batch_by_sql(s, d, FIXTURES["qpath3"]))
 for graph, q in (("neighbours", NEAR), ("copies", COPIED)):
     register(f"batch_{graph}", f"with {workloads.oracle_ctes(graph)}, {ARCS} {q.to_sql('a')}")(lambda s, d, graph=graph, q=q: engine.match_batch(workloads.load(s, d, graph), q))
@@ -275,8 +307,10 @@ register("delta_qlocal_insert", delta_sql(W2K, INSERT, LOCAL))(lambda s, d: delt
 for name, graph, q in (("flagged", "commerce44", FLAGGED), ("basket", "commerce30", BASKET), ("neighbours", "neighbours", NEAR), ("turns", "turns", TURNS)):
     register(f"delta_{name}_insert", delta_sql(workloads.oracle_ctes(graph), INSERT, q))(lambda s, d, graph=graph, q=q: delta_of(s, d, q, "insert", graph))
 CONTACTS = workloads.oracle_ctes("contacts")
-ARRIVED = f"""r as (select row_number() over (order by ts, event_id) as seq, src, dst, elabel from ({workloads.CONTACTS.format(**workloads.WORDS['duckdb'], GAP=60 * workloads.MINUTE)}) f where nth = 1),
+ARRIVED = f"""r as (select row_number() over (order by ts, event_id) as seq, src, dst, elabel, ts from ({workloads.contacts_sql("duckdb")}) f where nth = 1),
 l as (select src, dst, elabel::int as elabel, case when 10 * seq > 9 * (select count(*) from r) then seq else 0 end as born, {FOREVER}::bigint as died from r)"""
+ORDERED = f"""o as ({workloads.arrivals44_sql("duckdb")}), r as (select row_number() over (order by day, key, src, dst) as seq, src, dst from o where day is not null),
+l as (select o.src, o.dst, o.elabel, case when 10 * seq > 9 * (select count(*) from r) then seq else 0 end as born, {FOREVER}::bigint as died from o left join r on r.src = o.src and r.dst = o.dst)"""
 
 
 def arriving(spark, sf_dir):
@@ -285,11 +319,37 @@ def arriving(spark, sf_dir):
         g, u = workloads.load(spark, sf_dir, "contacts"), written(workloads.arrivals(spark, sf_dir), "arrivals")
         n = u.count()
         late = u.where(F.col("seq") * 10 > 9 * n)
-        return updates.split_base(g, late).stored(), late.select("seq", "op", "src", "dst", "elabel")
+        return updates.split_base(g, late).stored(), written(late, "late")
 
     return kept(spark, sf_dir, "arriving", make)
 
 
+def ordered(spark, sf_dir):
+    """The commerce graph with 44 labels; the newest tenth of the order links is the stream."""
+    return kept(spark, sf_dir, "ordered", lambda: workloads.order_arrivals(spark, sf_dir))
+
+
+register("delta_flagged_arrivals", delta_sql(workloads.oracle_ctes("commerce44"), ORDERED, FLAGGED))(lambda s, d: engine.match_delta(*ordered(s, d), FLAGGED))
+#: A triangle and a square of users with an error among their contacts.
+ANOMALIES = {"anomaly_triangle": QueryGraph((0, 0, 0), ((0, 1, 2), (1, 2, None), (0, 2, None))), "anomaly_square": QueryGraph((0, 0, 0, 0), ((0, 1, 2), (1, 2, None), (2, 3, 2), (0, 3, None)))}
+for name, q in ANOMALIES.items():
+    register(f"delta_{name}_arrivals", delta_sql(CONTACTS, ARRIVED, q))(lambda s, d, q=q: engine.match_delta(*arriving(s, d), q))
+
+
+@register("anomaly_sessions", f"""with d as ({delta_sql(CONTACTS, ARRIVED, ANOMALIES["anomaly_triangle"])}), {ARRIVED.split("l as")[0].rstrip().rstrip(",")},
+  g as (select *, case when ts - lag(ts) over (partition by user_id order by ts) < interval 30 minute then 0 else 1 end as fresh from events), k as (select *, sum(fresh) over (partition by user_id order by ts) as k from g),
+  z as (select user_id, min(ts) as lo, max(ts) + interval 30 minute as hi, count(*) as n from k group by user_id, k)
+  select d.seq, d.u0, d.u1, d.u2, z.n as session_events from d join r on r.seq = d.seq join z on z.user_id = d.u0 and r.ts >= z.lo and r.ts < z.hi""")
+def anomaly_sessions(spark, sf_dir):
+    """Each anomaly with the events of the session that its first user was in when it came."""
+    g, u = arriving(spark, sf_dir)
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").withColumn("ts", F.col("ts").cast("timestamp"))
+    z = events.groupBy("user_id", F.session_window("ts", "30 minutes").alias("w")).agg(F.count("*").alias("session_events"))
+    d = engine.match_delta(g, u, ANOMALIES["anomaly_triangle"]).join(u.select("seq", F.col("ts").cast("timestamp").alias("at")), "seq")
+    return d.join(z, (F.col("user_id") == F.col("u0")) & (F.col("at") >= F.col("w.start")) & (F.col("at") < F.col("w.end"))).select("seq", "u0", "u1", "u2", "session_events")
+
+
+
 for name, q in (("rumour", RUMOUR), ("skewed", SKEWED)):
     register(f"delta_{name}_arrivals", delta_sql(CONTACTS, ARRIVED, q))(lambda s, d, q=q: engine.match_delta(*arriving(s, d), q))
 
@@ -307,9 +367,41 @@ register("results_per_update", PER_UPDATE)(lambda s, d: measures.results_per_upd
 register("dual_headers", PER_UPDATE)(lambda s, d: engine.counts(*stream(s, d, "insert"), TAIL))
 register("dual_on", delta_sql(W1, INSERT, FIXTURES["qsq"]))(lambda s, d: delta_of(s, d, FIXTURES["qsq"], "insert", dual=True))
 register("dual_off", delta_sql(W1, INSERT, FIXTURES["qsq"]))(lambda s, d: delta_of(s, d, FIXTURES["qsq"], "insert", dual=False))
-register("delta_first_k_counts", f"select seq, 1::bigint as found from ({delta_sql(W1, INSERT, FIXTURES['qpath4'])}) t group by seq")(
-    lambda s, d: delta_of(s, d, FIXTURES["qpath4"], "insert", first_k=1, strategy="task", dual=False).groupBy("seq").agg(F.lit(1).cast("long").alias("found"))
+register("delta_first_k_counts", f"select seq, least(2, count(*))::bigint as found from ({delta_sql(W1, INSERT, FIXTURES['qpath4'])}) t group by seq")(
+    lambda s, d: delta_of(s, d, FIXTURES["qpath4"], "insert", first_k=2, strategy="task").groupBy("seq").agg(F.count("*").alias("found"))
 )
+
+
+def maintained(mode: str, q: QueryGraph):
+    """Three batches one after another on one kept graph and index."""
+    def run(spark, sf_dir):
+        g, u = stream(spark, sf_dir, mode)
+        n = u.agg(F.max("seq")).first()[0] or 0
+        r = engine.Registered(g, q)
+        parts = [r.batch(u.where(f"seq > {i * n // 3} and seq <= {(i + 1) * n // 3}")) for i in range(3)]
+        return reduce(DataFrame.unionByName, parts)
+
+    return run
+
+
+for mode in LIVES:
+    register(f"delta_qtail_{mode}_maintained", delta_sql(W1, LIVES[mode], TAIL))(maintained(mode, TAIL))
+
+
+@register("delta_second_batch", f"select * from ({delta_sql(W1, INSERT, TAIL)}) t where 2 * seq > (with {W1}, {NUMBERED} select max(seq) from n)")
+def delta_second_batch(spark, sf_dir):
+    """The second half of the stream on the kept graph and index after the first."""
+    def make():
+        g, u = stream(spark, sf_dir, "insert")
+        n = u.agg(F.max("seq")).first()[0] or 0
+        r = engine.Registered(g, TAIL, settle=1)
+        r.batch(u.where(f"2 * seq <= {n}"))
+        return r.g, r.index, written(u.where(f"2 * seq > {n}"), "second")
+
+    g, index, u = kept(spark, sf_dir, "second-batch", make)
+    return engine.match_delta(g, u, TAIL, index=index)
+
+
 register("match_many", f"select 'qpath3' as query_id, seq, sign, [u0, u1, u2] as vertices from ({delta_sql(W1, INSERT, FIXTURES['qpath3'])}) t union all select 'qtri', seq, sign, [u0, u1, u2] from ({delta_sql(W1, INSERT, FIXTURES['qtri'])}) t")(
     lambda s, d: engine.match_many(*stream(s, d, "insert"), {k: FIXTURES[k] for k in ("qpath3", "qtri")})
 )
@@ -346,7 +438,30 @@ for name in ("label", "nlf"):
 # --- measures -------------------------------------------------------------------------------------------------------
 
 register("partials_reduction")(lambda s, d: measures.partials(*stream(s, d, "insert"), TAIL))
-register("partials_pivot")(lambda s, d: measures.partials(*stream(s, d, "insert"), TAIL, "pivot"))
+
+
+def partials_sql(q: QueryGraph) -> str:
+    """The prefixes of pivot-first searches, counted from the candidates by neighbour labels and the arcs between them."""
+    out = []
+    for p, (a, b) in enumerate(q.arcs()):
+        phi = pivot_first({x: q.neighbours(x) for x in range(q.n)}, None, (a, b))
+        own = {a: "s.a", b: "s.b"}
+        tables, tests = f"(select n.seq, x.v as a, x.x as b from n join a x on ((x.v = n.src and x.x = n.dst)) where x.vlabel = {q.vlabels[a]} and x.xlabel = {q.vlabels[b]} and x.elabel = {q.elabel[a, b]}) s", [f"exists (select 1 from k where u = {u} and k.v = {own[u]})" for u in (a, b)]
+        for i, x in enumerate(phi[2:-1], 1):
+            for j, w in enumerate(w for w in phi[: i + 1] if w in q.neighbours(x)):
+                e = f"e{x}_{w}"
+                tables += f", a {e}"
+                tests += [f"{e}.v = {own[w]}", f"{e}.elabel = {q.elabel[w, x]}", f"{e}.xlabel = {q.vlabels[x]}", f"{e}.born < s.seq"]
+                if j:
+                    tests.append(f"{e}.x = {own[x]}")
+                else:
+                    own[x] = f"{e}.x"
+            tests += [f"exists (select 1 from k where u = {x} and k.v = {own[x]})", *(f"{own[x]} <> {own[w]}" for w in phi[: i + 1] if q.vlabels[w] == q.vlabels[x])]
+            out.append(f"select {p}::int as pivot, {i}::int as level, count(*) as n from {tables} where {' and '.join(tests)}")
+    return f"with {W1}, {INSERT}, {LIVE_ARCS}, k as ({nlf_cand_sql(q)}) {' union all '.join(out)}"
+
+
+register("partials_pivot", partials_sql(TAIL))(lambda s, d: measures.partials(*stream(s, d, "insert"), TAIL, "pivot"))
 
 
 @register("partials_normalised")
@@ -355,35 +470,63 @@ def partials_normalised(spark, sf_dir):
     return measures.partials_normalised({"PM": measures.partials(g, u, TAIL), "pivot_nlf": measures.partials(g, u, TAIL, "pivot"), "B2": measures.partials(g, u, TAIL, "pivot", filter="pair")})
 
 
+#: The workload graphs of the experiments, patterns of a set, and the limit in seconds. More patterns or time is a matter of these numbers.
+EXPERIMENT_GRAPHS = {"w1": "copurchase", "w2": "commerce30", "w3": "contacts", "w4": "commerce44"}
+PATTERNS, LIMIT_S = 1, 6.0
+CLASSES = {"tree": 4, "sparse": 4, "dense": 6}
+CENSUS = 100
+
+
+def census(spark, sf_dir, short: str) -> dict[tuple[str, int], list[QueryGraph]]:
+    """Extracted sets of a graph: six vertices, as many as the census counts."""
+    return kept(spark, sf_dir, f"census-{short}", lambda: workloads.extract_sets(workloads.load(spark, sf_dir, EXPERIMENT_GRAPHS[short]), (6,), count=CENSUS))
+
+
 @register("automorphism_census")
 def automorphism_census(spark, sf_dir):
-    g = workloads.load(spark, sf_dir)
-    sets = {f"copurchase-{k}": workloads.extract(g, 6, k, 5) for k in ("tree", "sparse")}
-    return measures.automorphism_census(spark, sets)
+    """By graph and class: extracted patterns, and those with an automorphism."""
+    return measures.automorphism_census(spark, {f"{w}-{kind}": qs for w in EXPERIMENT_GRAPHS for (kind, _), qs in census(spark, sf_dir, w).items()})
+
+
+def experiment_stream(spark, sf_dir, short: str) -> tuple[PropertyGraph, DataFrame]:
+    """A graph and its insertions: those of natural order where there are any, else one edge in ten."""
+    if short == "w3":
+        g, u = arriving(spark, sf_dir)
+        return g, u.select("seq", "op", "src", "dst", "elabel")
+    return ordered(spark, sf_dir) if short == "w4" else stream(spark, sf_dir, "insert", EXPERIMENT_GRAPHS[short])
+
 
+METHODS = {"PM": engine.match_delta, "B1": baselines.tree_filter, "B2": baselines.pair_filter}
 
-def timed_runs(spark, sf_dir) -> DataFrame:
-    """The method and two baselines on one pattern of each class: time, relevant updates, results, whether the limit held."""
+
+def timed_runs(spark, sf_dir, short: str) -> DataFrame:
+    """The method and the two compared ones on extracted patterns of each class, within the limit."""
     def make():
-        g, u = stream(spark, sf_dir, "insert")
-        methods = (("PM", engine.match_delta), ("B1", baselines.tree_filter), ("B2", baselines.pair_filter))
-        return measures.as_metrics(spark, measures.compare(g, u, {k: FIXTURES[k] for k in ("qpath3", "qtri")}, dict(methods)))
+        g, u = experiment_stream(spark, sf_dir, short)
+        sets = workloads.extract_sets(workloads.load(spark, sf_dir, EXPERIMENT_GRAPHS[short]), tuple(sorted(set(CLASSES.values()))), count=PATTERNS)
+        chosen = {f"{short}-{kind}-{n}-{i}": q for kind, n in CLASSES.items() for i, q in enumerate(sets[kind, n])}
+        return measures.as_metrics(spark, measures.compare(g, u, chosen, METHODS, LIMIT_S, chunks=2))
+
+    return kept(spark, sf_dir, f"timed-runs-{short}", make)
 
-    return kept(spark, sf_dir, "timed-runs", make)
 
+def all_runs(spark, sf_dir) -> DataFrame:
+    return reduce(DataFrame.unionByName, [timed_runs(spark, sf_dir, w) for w in EXPERIMENT_GRAPHS])
 
-register("experiment_times")(timed_runs)
-register("experiment_average_time")(lambda s, d: measures.average_query_time(timed_runs(s, d)))
-register("experiment_speedup")(lambda s, d: measures.speedup(timed_runs(s, d)))
-register("experiment_unsolved")(lambda s, d: measures.unsolved(timed_runs(s, d)))
-register("experiment_updates_processed")(lambda s, d: timed_runs(s, d).where("metric in ('updates_processed', 'relevant')"))
+
+for short in EXPERIMENT_GRAPHS:
+    register(f"experiment_times_{short}")(lambda s, d, short=short: timed_runs(s, d, short))
+register("experiment_average_time")(lambda s, d: measures.average_query_time(all_runs(s, d)))
+register("experiment_speedup")(lambda s, d: measures.speedup(all_runs(s, d)))
+register("experiment_unsolved")(lambda s, d: measures.unsolved(all_runs(s, d)))
+register("experiment_updates_processed")(lambda s, d: all_runs(s, d).where("metric in ('updates_processed', 'relevant')"))
 
 
 @register("experiment_breakdown")
 def experiment_breakdown(spark, sf_dir):
-    """Seconds per relevant update: global index, local index, enumeration, first result."""
-    found = measures.breakdown(*stream(spark, sf_dir, "insert"), FIXTURES["qtri"])
-    return spark.createDataFrame([("qtri", "PM", k, None, v) for k, v in found.items()], measures.SCHEMA)
+    """Seconds per relevant update: upkeep of the global index, local index, enumeration, first result."""
+    found = measures.breakdown(*stream(spark, sf_dir, "insert"), TAIL)
+    return spark.createDataFrame([("qtail", "PM", k, None, v) for k, v in found.items()], measures.SCHEMA)
 
 
 @register("experiment_dual")
@@ -403,11 +546,6 @@ register("experiment_candidates", " union all ".join(f"select '{k}' as query_id,
 @register("extracted_patterns")
 def extracted_patterns(spark, sf_dir):
     """Patterns of each size and class taken from the workload graph, with their symmetry."""
-    g = workloads.load(spark, sf_dir)
-    rows = []
-    for n in (4, 6, 8, 10, 12):
-        for kind in ("tree", "sparse", "dense"):
-            if kind == "dense" and n == 4:
-                continue
-            rows += [(n, kind, i, len(q.edges), len(automorphisms(q)), len(orbits(q, "edge"))) for i, q in enumerate(workloads.extract(g, n, kind, 2))]
+    sets = kept(spark, sf_dir, "extracted", lambda: workloads.extract_sets(workloads.load(spark, sf_dir), count=20))
+    rows = [(n, kind, i, len(q.edges), len(automorphisms(q)), len(orbits(q, "edge"))) for (kind, n), qs in sets.items() for i, q in enumerate(qs)]
     return spark.createDataFrame(rows, "n int, kind string, nth int, edges int, automorphisms long, edge_orbits long")

@@ -474,3 +474,61 @@ def _(s, d):
         return e.select("user_id", "event_id").groupBy("user_id").applyInPandasWithState(count, "user_id long, n long", "n long", "append", "NoTimeout")
 
     return _streamed(s, d, make).groupBy("user_id").agg(F.max("n").alias("n"))
+
+
+@op("stream_sliding", f"select hour, count(*) as n from (select date_trunc('hour', ts) as hour from events union all select date_trunc('hour', ts) - interval 1 hour from events) t where hour + interval 2 hour <= {CLOSED} group by hour")
+def _(s, d):
+    """Windows of two hours, one each hour, that the watermark has closed."""
+    def make(e):
+        return e.withWatermark("ts", "10 minutes").groupBy(F.window("ts", "2 hours", "1 hour")).agg(F.count("*").alias("n")).select(F.col("window.start").alias("hour"), "n")
+
+    return _streamed(s, d, make)
+
+
+@op("stream_session", f"with g as (select *, case when ts - lag(ts) over (partition by user_id order by ts) < interval 30 minute then 0 else 1 end as fresh from events), k as (select *, sum(fresh) over (partition by user_id order by ts) as k from g) select user_id, n, first_event from (select user_id, count(*) as n, min(event_id) as first_event, max(ts) + interval 30 minute as until from k group by user_id, k) t where until <= {CLOSED}")
+def _(s, d):
+    """Sessions of each user that the watermark has closed."""
+    def make(e):
+        return e.withWatermark("ts", "10 minutes").groupBy("user_id", F.session_window("ts", "30 minutes")).agg(F.count("*").alias("n"), F.min("event_id").alias("first_event")).select("user_id", "n", "first_event")
+
+    return _streamed(s, d, make)
+
+
+@op("stream_watermark_late", f"select sign, u0, u1, u2 from ({registry.delta_sql(registry.W1, registry.INSERT, registry.FIXTURES['qtri'])}) t")
+def _(s, d):
+    """Half of the updates come two hours late: they are put aside, then replayed as a batch of their own; the deltas add
+    up to those of the whole log, whatever the order."""
+    from contmatch.streaming.stream import Matcher
+
+    g, u = registry.stream(s, d, "insert")
+    noon = F.lit("2024-01-01 12:00:00").cast("timestamp")
+    rows = u.select("op", "src", "dst", "elabel", F.when(F.col("seq") % 2 == 0, noon).otherwise(noon - F.expr("interval 2 hours")).alias("ts"))
+    m = Matcher(s, g, registry.FIXTURES["qtri"], shared_dir(s))
+    m.take(rows.limit(0), 0)
+    m.take(rows.where(F.col("ts") == noon).limit(1), 1)
+    m.take(rows, 2)
+    m.replay(3)
+    return m.deltas().select("sign", "u0", "u1", "u2")
+
+
+@op("catalog_statistics", "select count(*) as n from nation")
+def _(s, d):
+    """Row count that the catalogue knows after ANALYZE TABLE."""
+    name = f"nation_{abs(hash(shared_dir(s)))}"
+    table(s, d, "nation").write.saveAsTable(name)
+    try:
+        s.sql(f"analyze table {name} compute statistics")
+        text = s.sql(f"describe extended {name}").where("col_name = 'Statistics'").first().data_type
+    finally:
+        s.sql(f"drop table {name}")
+    return s.createDataFrame([(int(text.split(",")[1].split()[0]),)], "n long")
+
+
+@op("observed_counts", "select count(*) as n, max(l_quantity) as most from lineitem")
+def _(s, d):
+    """Metrics gathered while a plan runs, without a pass of their own."""
+    from pyspark.sql import Observation
+
+    seen = Observation("lines")
+    table(s, d, "lineitem").observe(seen, F.count("*").alias("n"), F.max("l_quantity").alias("most")).write.format("noop").mode("overwrite").save()
+    return s.createDataFrame([(seen.get["n"], seen.get["most"])], "n long, most double")
