@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from contmatch.llm.common import documents, parts, written
+from contmatch.llm.common import documents, ranges, written
 
 #: First slot, slots and weight of the groups: level 1, level 2, the levels above.
 GROUPS = ((0, 16, 0.15), (16, 16, 0.25), (32, 32, 0.6))
@@ -203,7 +203,7 @@ def neighbours(docs: DataFrame) -> DataFrame:
 
     rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
     order = [F.desc_nulls_last("doc_id"), F.col("text")]
-    ranged = rows.repartitionByRange(parts(docs), order[0]).sortWithinPartitions(*order)
+    ranged = rows.repartitionByRange(ranges(docs), order[0]).sortWithinPartitions(*order)
     out = written(ranged.mapInArrow(run, f"{COLUMNS}, part int, head string, tail string"), "ranges")
     inner = out.where("head is null and tail is null").select(names)
     heads = out.where("head is not null").select(F.col("part").alias("next_part"), F.col("head").alias("next_head"), F.col("fingerprint").alias("next_print"))
