@@ -39,7 +39,7 @@ OWN = OUTCOMES - TAIL - 1
 END = OWN
 HEAD, HEAD_BYTES = 1 << 17, 64
 #: Bits of the feature tables, weights in a block, rounds, step and tokens of a batch.
-BITS, BLOCK, ROUNDS, STEP, BATCH = 14, 1 << 13, 2, 0.5, 32768
+BITS, BLOCK, ROUNDS, STEP, BATCH = 14, 1 << 13, 2, 0.25, 32768
 #: Tokens that are scored together: few enough for a processor's cache.
 SCORED = 2048
 LN10 = float(np.log(10))
@@ -146,14 +146,13 @@ class Model:
         self.by_class, self.by_member = weights[:half].reshape(-1, CLASSES), weights[half:].reshape(-1, MEMBERS)
 
     @staticmethod
-    def features(context: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Of each token: three hashes of the words before it; a text begins with two ends before it."""
-        none = HEAD + END
-        one, two = np.full(len(context), none, np.uint32), np.full(len(context), none, np.uint32)
-        one[1:], two[2:] = context[:-1], context[:-2]
-        one[starts], two[starts] = none, none
-        after = starts[starts + 1 < len(context)] + 1
-        two[after] = none
+    def features(outcomes: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Of each token: three hashes of the outcomes before it; a text begins with two ends before it."""
+        one, two = np.full(len(outcomes), END, np.uint32), np.full(len(outcomes), END, np.uint32)
+        one[1:], two[2:] = outcomes[:-1], outcomes[:-2]
+        one[starts], two[starts] = END, END
+        after = starts[starts + 1 < len(outcomes)] + 1
+        two[after] = END
         return one * _P1, (one * _P3 + two + np.uint32(7)) * _P2, (two + np.uint32(500_000)) * _P1
 
     @staticmethod
@@ -178,9 +177,9 @@ class Model:
         cr, mr = [self.rows(f) for f in features], [self.rows(f, salt) for f in features]
         return (c, cr, self.logits(self.words.class_bias, self.by_class, cr)), (m, mr, self.logits(self.words.member_bias[c], self.by_member, mr))
 
-    def log10(self, outcomes: np.ndarray, context: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    def log10(self, outcomes: np.ndarray, starts: np.ndarray) -> np.ndarray:
         """log10 of each token's outcome."""
-        f, out, every, one = self.features(context, starts), np.zeros(len(outcomes)), np.arange(SCORED), np.ones(max(CLASSES, MEMBERS), np.float32)
+        f, out, every, one = self.features(outcomes, starts), np.zeros(len(outcomes)), np.arange(SCORED), np.ones(max(CLASSES, MEMBERS), np.float32)
         for at in range(0, len(outcomes), SCORED):
             part = slice(at, at + SCORED)
             for goal, _, z in self.both(outcomes[part], [x[part] for x in f]):
@@ -189,9 +188,9 @@ class Model:
                 out[part] += (hit - np.log(z @ one[: z.shape[1]])) / LN10
         return out
 
-    def learn(self, outcomes: np.ndarray, context: np.ndarray, starts: np.ndarray, seen: list[np.ndarray]) -> None:
+    def learn(self, outcomes: np.ndarray, starts: np.ndarray, seen: list[np.ndarray]) -> None:
         """Steps of gradient ascent, each row of weights at a rate that falls with what it has seen."""
-        f, one = self.features(context, starts), np.ones(max(CLASSES, MEMBERS), np.float32)
+        f, one = self.features(outcomes, starts), np.ones(max(CLASSES, MEMBERS), np.float32)
         for at in range(0, len(outcomes), BATCH):
             part = slice(at, at + BATCH)
             sides = self.both(outcomes[part], [x[part] for x in f])
@@ -208,9 +207,9 @@ class Model:
                 table += g * (STEP / np.sqrt(past + 1.0))[:, None]
 
 
-def outcomes_of(words: Vocabulary, text_words: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, list[list[bytes]]]:
-    """Of texts one after another, an end after each: outcomes, contexts (what a word is to those after it), where each
-    text begins, places in the head (-1: none), and the words of each text that have none."""
+def outcomes_of(words: Vocabulary, text_words: list[list[bytes]]) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[list[bytes]]]:
+    """Of texts one after another, an end after each: outcomes, where each text begins, places in the head (-1: none), and
+    the words of each text that have none."""
     get, places, starts = words.head.get, [], []
     for ws in text_words:
         starts.append(len(places))
@@ -233,7 +232,7 @@ def outcomes_of(words: Vocabulary, text_words: list[list[bytes]]) -> tuple[np.nd
     out = words.outcome[place] if len(words.outcome) else np.zeros(len(place), np.uint32)
     out[ends] = END
     out[rare] = [codes[i] for i in rare]
-    return out, np.where(place >= 0, place, HEAD + out).astype(np.uint32), np.array(starts, np.int64), place, other
+    return out, np.array(starts, np.int64), place, other
 
 
 def trained(docs: DataFrame, sent, start: np.ndarray) -> np.ndarray:
@@ -248,8 +247,8 @@ def trained(docs: DataFrame, sent, start: np.ndarray) -> np.ndarray:
             model, seen, tokens = Model(words, w), [np.zeros(1 << BITS, np.float32), np.zeros(1 << BITS, np.float32)], 0
             for whole in batches:
                 for at in range(0, whole.num_rows, 256):
-                    o, context, starts, _, _ = outcomes_of(words, [words_of(t) for t in texts(whole.slice(at, 256))])
-                    model.learn(o, context, starts, seen)
+                    o, starts, _, _ = outcomes_of(words, [words_of(t) for t in texts(whole.slice(at, 256))])
+                    model.learn(o, starts, seen)
                     tokens += len(o)
             if tokens:
                 change = ((w - now.value) * np.float32(tokens)).reshape(blocks, BLOCK)
@@ -295,14 +294,14 @@ def language_scores(docs: DataFrame) -> DataFrame:
             for at in range(0, whole.num_rows, 256):
                 b = whole.slice(at, 256)
                 split = [words_of(t) for t in texts(b)]
-                o, context, starts, place, rare_words = outcomes_of(words, split)
+                o, starts, place, rare_words = outcomes_of(words, split)
                 known_word = place >= 0
                 at = np.where(known_word, place, 0)
                 base_log = np.where(known_word, words.base_log[at], 0.0) if len(words.head) else np.zeros(len(o))
                 share_log = np.where(known_word, words.share_log[at], 0.0) if len(words.head) else np.zeros(len(o))
                 total = lambda x, starts=starts: np.add.reduceat(x, starts)
                 n, known = [len(ws) + 1 for ws in split], total(known_word.astype(np.int64)) + int(words.ends > 0)
-                base, score = total(base_log) + end, total(model.log10(o, context, starts) + share_log)
+                base, score = total(base_log) + end, total(model.log10(o, starts) + share_log)
                 rare, times = [], []
                 for own in rare_words:
                     counted_ = Counter(own)
