@@ -47,7 +47,7 @@ def shape(word: bytes) -> bytes:
 class Features:
     """Hashes of words and shapes, kept for a worker's life in a table of bounded size."""
 
-    def __init__(self, most: int = 200_000) -> None:
+    def __init__(self, most: int = 100_000) -> None:
         self.most, self.kept = most, {}
 
     def _hash(self, word: bytes) -> tuple[int, int]:
