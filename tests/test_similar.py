@@ -2,6 +2,8 @@
 
 import random
 
+import numpy as np
+
 from contmatch.operators import similar
 
 
@@ -18,6 +20,23 @@ def test_nearest_vectors(spark, monkeypatch):
     assert sorted((r.a, r.b, r.score) for r in got) == sorted(want)
 
 
+def test_rows_are_dealt_once_a_task_and_not_once_a_cell(spark, monkeypatch):
+    monkeypatch.setattr(similar, "QUERIES", 100, raising=False)
+    monkeypatch.setattr(similar, "PART", 64)
+    stored, keep = [], similar.written
+    monkeypatch.setattr(similar, "written", lambda df, tag: stored.append(keep(df, tag)) or stored[-1])
+    rng = np.random.default_rng(7)
+    x = rng.normal(size=(400, 16))
+    x[300:] = x[:100] * 0.5
+    x = np.floor((x / np.linalg.norm(x, axis=1)[:, None]).astype(np.float32).astype(np.float64) * similar.SCALE + 0.5)
+    rows = [(3 * i, (v / similar.SCALE).tolist()) for i, v in enumerate(x)]
+    got = sorted((r.a, r.b, r.score) for r in similar.nearest(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).collect())
+    scores = x @ x.T
+    np.fill_diagonal(scores, -np.inf)
+    assert got == sorted((3 * i, 3 * int(j), scores[i, j]) for i in range(400) for j in np.lexsort((np.arange(400), -scores[i]))[:6])
+    assert all(df.count() <= 400 for df in stored)
+
+
 def test_nearest_of_few_rows(spark):
     schema = "vec_id long, embedding array<float>"
     assert similar.nearest(spark.createDataFrame([], schema)).count() == 0
