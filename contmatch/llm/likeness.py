@@ -13,7 +13,8 @@ chance to lose a link is about 1e-9 at the threshold and less above it. Every ca
 A shingle's place in a text's order bounds what a pair can have in common from it on; a pair is a candidate only by
 shingles whose places leave enough, as those of the first shingle in common do.
 
-A group of many near copies is not compared pair by pair. In STARS rounds each text is compared with one hub alone, a
+A group of many near copies is not compared pair by pair. First come the pairs of op8's join: three-word SimHashes within
+two bits, found by the trie; each text is compared with the least of its class there. Then in STARS rounds each text is compared with one hub alone, a
 text that shares a shingle: at first the one with the fewest rarer shingles, which is nearest to what a group has in
 common, then one by hash. The last round compares every candidate pair that is not yet in one component, so components
 are those of all pairs.
@@ -115,7 +116,7 @@ def mark(g: np.ndarray) -> np.ndarray:
 
 
 def _keys(docs: DataFrame) -> DataFrame:
-    """doc_id and fp of each row; and, where g is not null, shingles that a task saw often."""
+    """doc_id, fp and sim (op8's fingerprint) of each row; and, where g is not null, shingles that a task saw often."""
 
     def run(batches):
         shingles, often, held, size = Shingles(), {}, [], 0
@@ -131,14 +132,15 @@ def _keys(docs: DataFrame) -> DataFrame:
                 often.update(top)
 
         for b in sliced(batches):
-            fp = []
+            fp, sim = [], []
             for t in texts(b):
                 words = t.lower().split()
                 fp.append(key(words))
+                sim.append(simhash.fingerprint(t))
                 held.append(shingles.of(words))
                 size += len(held[-1])
             n = len(fp)
-            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(fp, pa.int64()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.int64())], ["doc_id", "fp", "g", "c"])
+            yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(fp, pa.int64()), pa.array(np.array(sim, np.uint64).view(np.int64)), pa.nulls(n, pa.int64()), pa.nulls(n, pa.int64())], ["doc_id", "fp", "sim", "g", "c"])
             if size >= COUNTED:
                 count()
                 size = 0
@@ -147,9 +149,9 @@ def _keys(docs: DataFrame) -> DataFrame:
         top = sorted(often.items(), key=lambda x: (-x[1], x[0]))[:NAMED]
         if top:
             n, g = len(top), np.array([x for x, _ in top], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([pa.nulls(n, pa.int64()), pa.nulls(n, pa.int64()), pa.array(g), pa.array([c for _, c in top], pa.int64())], ["doc_id", "fp", "g", "c"])
+            yield pa.RecordBatch.from_arrays([pa.nulls(n, pa.int64()), pa.nulls(n, pa.int64()), pa.nulls(n, pa.int64()), pa.array(g), pa.array([c for _, c in top], pa.int64())], ["doc_id", "fp", "sim", "g", "c"])
 
-    return docs.mapInArrow(run, "doc_id long, fp long, g long, c long")
+    return docs.mapInArrow(run, "doc_id long, fp long, sim long, g long, c long")
 
 
 def sliced_map(df: DataFrame, make, schema: str) -> DataFrame:
@@ -227,6 +229,15 @@ def _sets(docs: DataFrame, wanted: DataFrame, heads: DataFrame) -> DataFrame:
     return found.join(F.broadcast(wanted) if few else wanted, "fp", "left_semi").dropDuplicates(["fp"])
 
 
+def by_trie(found: DataFrame) -> DataFrame:
+    """(a, b), a > b: each text with the least of those that op8's trie join puts in one class with it."""
+    sims = written(found.where("g is null").select("fp", "sim").distinct(), "sims")
+    roots = simhash.components(simhash.links(sims.select(F.col("sim").alias("fp")).distinct()))
+    named = written(sims.join(roots, sims.sim == roots.node, "left").select("fp", F.coalesce("root", "sim").alias("root")), "classes")
+    least = named.groupBy("root").agg(F.min("fp").alias("b"), F.count("*").alias("n")).where("n > 1")
+    return named.join(least, "root").where("fp > b").select(F.col("fp").alias("a"), "b")
+
+
 def _alike(pairs: DataFrame, marks: DataFrame, docs: DataFrame, heads: DataFrame) -> DataFrame:
     """Those of the candidate pairs (a, b) that are alike, by the sieve and then by their whole sets."""
     for names, most in ((MARKS[:FIRST], FIRST_ERRORS), (MARKS, ERRORS)):  # narrow rows for the many
@@ -250,11 +261,10 @@ def links(docs: DataFrame, found: DataFrame, heads: DataFrame) -> DataFrame:
     shared = written(each.join(often, "g", "left_semi"), "shared")
     # What both have from the shingle on, against what they must have in common.
     fits = 100 * (100 + PERCENT) * F.least(F.col("n") - F.col("i"), F.col("m") - F.col("j")) >= 100 * PERCENT * (F.col("n") + F.col("m"))
-    every, root = None, None
+    every = _alike(written(by_trie(found), "by_trie"), marks, docs, heads)
+    root = simhash.components(every)
     for turn in range(STARS + 1):
-        own = shared.withColumn("root", F.col("fp"))
-        if root is not None:
-            own = written(shared.join(root, shared.fp == root.node, "left").select("fp", "n", "i", "g", F.coalesce("root", "fp").alias("root")), "rooted")
+        own = written(shared.join(root, shared.fp == root.node, "left").select("fp", "n", "i", "g", F.coalesce("root", "fp").alias("root")), "rooted")
         rank = F.struct(F.floor(1000 * F.col("i") / F.col("n")) if turn == 0 else F.lit(0).cast("long"), F.xxhash64("fp", F.lit(turn)))
         open_ = own.groupBy("g").agg(F.min("root").alias("lo"), F.max("root").alias("hi"), F.min_by(F.struct("fp", "n", "i", "root", rank.alias("rank")), rank).alias("hub")).where("lo <> hi")
         if turn < STARS:
@@ -269,7 +279,7 @@ def links(docs: DataFrame, found: DataFrame, heads: DataFrame) -> DataFrame:
             pairs = few.join(theirs, "g").where(fits & ((F.col("their") == F.col("most")) | (F.col("their") < F.col("root"))))
         pairs = pairs.select(F.greatest("fp", "other").alias("a"), F.least("fp", "other").alias("b")).distinct()
         new = _alike(pairs, marks, docs, heads)
-        every = written(new if every is None else every.unionByName(new), "links")
+        every = written(every.unionByName(new), "links")
         if turn < STARS:
             root = simhash.components(every)
     return every

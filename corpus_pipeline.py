@@ -2,7 +2,8 @@
 
 quality: documents whose score is under the threshold go. lines: lines that many documents share go from all but one of
 them. copies: of each group of near copies (sets of five-word shingles with a Jaccard likeness of 0.8 or more) the document
-with the smallest id stays. mix: documents stand as often as the mix takes them, in training order. pieces: each row's
+with the smallest id stays; pairs come from op8's trie join over SimHashes and are checked exactly, then shared shingles
+find those whose SimHashes are further apart. mix: documents stand as often as the mix takes them, in training order. pieces: each row's
 token ids and digests.
 """
 

@@ -69,3 +69,20 @@ def test_null_ids_and_empty_tables(spark):
     df = spark.createDataFrame([(3, text), (5, text + " more"), (None, text + " end"), (None, "alone"), (None, "Alone")], "doc_id long, text string")
     assert sorted(str(r.doc_id) for r in likeness.without_copies(df).collect()) == ["3", "None"]
     assert likeness.without_copies(df.limit(0)).count() == 0
+
+
+def test_pairs_of_the_trie_come_first_and_are_checked(spark, monkeypatch):
+    import corpus_pipeline
+
+    words = [f"w{i}" for i in range(2000)]
+    near = [*words[:1000], "other", *words[1001:]]
+    assert (likeness.simhash.fingerprint(" ".join(words).encode()) ^ likeness.simhash.fingerprint(" ".join(near).encode())).bit_count() <= 2
+    rows = [(7, " ".join(near)), (4, " ".join(words)), (9, "a b c d e f"), (2, ""), (3, "one two")]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    seen, links = [], likeness.simhash.links
+    monkeypatch.setattr(likeness.simhash, "links", lambda distinct, k=2: seen.append(distinct.count()) or links(distinct, k))
+    assert sorted(r.doc_id for r in corpus_pipeline.copies_stage(spark, df, "").collect()) == [2, 3, 4, 9]
+    assert seen == [5]
+    found = likeness.by_trie(likeness._keys(df)).collect()
+    keys = {likeness.key(t.lower().encode().split()) for _, t in rows[:2]}
+    assert [{r.a, r.b} for r in found] == [keys]
