@@ -32,7 +32,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from contmatch.llm import simhash
-from contmatch.llm.common import sliced, texts, written
+from contmatch.llm.common import let_go, sliced, texts, written
 
 WIDTH, PERCENT = 5, 80
 #: Shingles that stand last in the order, and how many of its most frequent a task names.
@@ -119,6 +119,7 @@ def _keys(docs: DataFrame) -> DataFrame:
     """doc_id, fp and sim (op8's fingerprint) of each row; and, where g is not null, shingles that a task saw often."""
 
     def run(batches):
+        let_go()
         shingles, often, held, size = Shingles(), {}, [], 0
 
         def count():
@@ -158,6 +159,7 @@ def sliced_map(df: DataFrame, make, schema: str) -> DataFrame:
     """Map slices of Arrow batches through make()(slice); make runs once in each task."""
 
     def run(batches):
+        let_go()
         one = make()
         for b in sliced(batches):
             if (out := one(b)).num_rows:

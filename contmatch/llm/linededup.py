@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from contmatch.llm.common import documents, fresh, shared_dir, sliced, texts, written
+from contmatch.llm.common import documents, fresh, let_go, shared_dir, sliced, texts, written
 
 #: Filters are sent to the tasks up to this many bytes in all.
 FILTER_BYTES = 64 << 20
@@ -161,6 +161,7 @@ def filter_blobs(keys: DataFrame, shards: int = SHARDS) -> DataFrame:
     """(shard, filter) built from distinct keys; each shard in a task of its own."""
 
     def run(tables: pa.Table) -> pa.Table:
+        let_go()
         got = tables.column("key").to_pylist()
         return pa.table({"shard": pa.array([tables.column("shard")[0].as_py()], pa.int32()), "filter": pa.array([CuckooFilter.of(got).dump()], pa.binary())})
 
@@ -172,6 +173,7 @@ def postings(docs: DataFrame, min_chars: int = 20, known: dict[int, bytes] | Non
     sent = docs.sparkSession.sparkContext.broadcast(known) if known is not None else None
 
     def run(batches):
+        let_go()
         sieve = None
         for b in sliced(batches):
             if sent is not None and sieve is None:
@@ -225,6 +227,7 @@ def apply_decisions(docs: DataFrame, lost: DataFrame, min_chars: int = 20) -> tu
     schema = T.StructType([*docs.schema.fields, *(T.StructField(c, t) for c, t in zip(more, (T.StringType(), T.LongType(), T.LongType()), strict=True))])
 
     def run(batches):
+        let_go()
         for b in sliced(batches):
             kept, n, dropped = [], [], []
             for text, keys in zip(texts(b), b.column(keys_).to_pylist(), strict=True):

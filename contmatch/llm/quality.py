@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from contmatch.llm.common import documents, fresh, sliced, texts
+from contmatch.llm.common import documents, fresh, held, sliced, texts
 
 BITS = 18
 #: The most labelled documents that training takes.
@@ -154,13 +154,8 @@ def scored(docs: DataFrame, weights: np.ndarray) -> tuple[DataFrame, str]:
     return docs.mapInArrow(run, schema), name
 
 
-_features: list[Features] = []
-
-
 def worker_features() -> Features:
-    if not _features:
-        _features.append(Features())
-    return _features[0]
+    return held(("quality",), Features)
 
 
 def labels_of(spark, sf_dir: str) -> DataFrame:
