@@ -88,3 +88,21 @@ def test_a_batch_does_not_deal_out_the_graph(spark):
     index = gindex.build(g.lives(), g.vertices, q)
     plan = gindex.changes(index, g, u.limit(3), q).on(index).iarc._jdf.queryExecution().executedPlan().toString()
     assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan
+
+
+def test_a_batch_reads_what_the_pattern_joins_once(spark, monkeypatch):
+    """Edges between other labels stay out of a batch, and the index during and after it come from one scan; a deletion
+    under a wrong label takes the edge all the same, and the whole graph still gets every update."""
+    labels = {0: 0, 1: 1, 2: 0, 3: 2, 4: 2, 5: 2}
+    edges = {(0, 1): 0, (1, 2): 1, (3, 4): 0, (0, 3): 0}
+    log = [(1, "-", 0, 1, 1), (2, "+", 3, 5, 0), (3, "-", 3, 4, 0), (4, "+", 1, 0, 0)]
+    q = QUERIES["labels"]
+    g, u = frames(spark, labels, edges, log)
+    scanned, real = [], gindex.lifetimes
+    monkeypatch.setattr(gindex, "lifetimes", lambda g, u: scanned.append({tuple(r) for r in g.edges.collect()}) or real(g, u))
+    r = engine.Registered(g, q)
+    delta = r.batch(u)
+    assert scanned == [{(0, 1, 0), (1, 2, 1)}]
+    want, after = brute_delta(labels, edges, log, q)
+    assert len(want) == 2 and got(delta) == want
+    assert {(x.src, x.dst): x.elabel for x in r.g.edges.collect()} == after
